@@ -174,9 +174,7 @@ def encoded(texts: list[str], path: str) -> Iterator[tuple[int, bytes]]:
     """(index, ids) of each text, in order."""
     _, memo = memo_of(path)
     for at in groups(texts):
-        memo.learn(texts[i] for i in at)
-        for i in at:
-            yield i, memo.ids(texts[i])
+        yield from zip(at, memo.all_ids([texts[i] for i in at]))
 
 
 def encode_decode(docs: DataFrame, path: str) -> DataFrame:

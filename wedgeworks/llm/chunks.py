@@ -9,15 +9,9 @@ from __future__ import annotations
 import re
 from collections.abc import Callable, Iterable
 
-SPACE_AFTER_SPACE = re.compile(r"\s ")
 CUT = re.compile(r"(?<=\S) ")
 
 
-def chunks(text: str) -> list[str]:
-    """The parts between the cuts; each but the first stands for itself with one space before it."""
-    return CUT.split(text) if SPACE_AFTER_SPACE.search(text) else text.split(" ")
-
-
 class Memo:
     """Ids of chunks as little-endian unsigned 32-bit bytes.  ``encode`` gets chunks with their spaces."""
 
@@ -26,13 +20,18 @@ class Memo:
         self.inner: dict[str, bytes] = {}
         self.first: dict[str, bytes] = {}
 
-    def learn(self, texts: Iterable[str]) -> None:
-        """Encode, in one call, every chunk of ``texts`` that is not known."""
-        inner, first = set(), set()
-        for text in texts:
-            parts = chunks(text)
+    def all_ids(self, texts: Iterable[str]) -> list[bytes]:
+        """Ids of each text; chunks that are not known are encoded in one call."""
+        split = [text.split(" ") for text in texts]
+        inner: set[str] = set()
+        first: set[str] = set()
+        for parts in split:
             first.add(parts[0])
             inner.update(parts[1:])
+        if bad := {p for p in inner | first if not p or p[-1].isspace()}:  # no cut after these
+            split = [parts if bad.isdisjoint(parts) else CUT.split(" ".join(parts)) for parts in split]
+            first = {parts[0] for parts in split}
+            inner = set().union(*(parts[1:] for parts in split))
         if len(self.inner) + len(inner) > self.most:
             self.inner.clear()
         if len(self.first) + len(first) > self.most:
@@ -42,10 +41,8 @@ class Memo:
         found = self.encode([" " + p for p in a] + b)
         self.inner.update(zip(a, found))
         self.first.update(zip(b, found[len(a) :]))
-
-    def ids(self, text: str) -> bytes:
-        parts = chunks(text)
-        return self.first[parts[0]] + b"".join(map(self.inner.__getitem__, parts[1:]))
+        get = self.inner.__getitem__
+        return [self.first[parts[0]] + b"".join(map(get, parts[1:])) for parts in split]
 
 
 def groups(texts: list[str], size: int = 4_000_000) -> Iterable[list[int]]:

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from wedgeworks import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from wedgeworks.llm import bpe, exact_dedup
+from wedgeworks.llm import bpe, exact_dedup, packing
 from wedgeworks.llm.common import table
 
 
@@ -19,8 +19,12 @@ def op3_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.digests(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
+def op9_best_fit(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return packing.best_fit(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_exact_dedup, op3_bpe)}
+    return {f.__name__: f for f in (op2_exact_dedup, op3_bpe, op9_best_fit)}
 
 
 def oracle_sql() -> dict[str, str]:
