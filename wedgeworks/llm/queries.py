@@ -7,10 +7,14 @@ from collections.abc import Callable
 from wedgeworks import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from wedgeworks.llm import bpe, exact_dedup, packing
+from wedgeworks.llm import bpe, exact_dedup, langid, packing
 from wedgeworks.llm.common import table
 
 
+def op1_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return langid.identify(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
+
+
 def op2_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.exact_dedup(table(spark, sf_dir, "documents"))
 
@@ -24,7 +28,7 @@ def op9_best_fit(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op2_exact_dedup, op3_bpe, op9_best_fit)}
+    return {f.__name__: f for f in (op1_language, op2_exact_dedup, op3_bpe, op9_best_fit)}
 
 
 def oracle_sql() -> dict[str, str]:
