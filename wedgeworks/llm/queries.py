@@ -7,7 +7,7 @@ from collections.abc import Callable
 from wedgeworks import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from wedgeworks.llm import bpe, exact_dedup, langid, packing, simhash, sketch
+from wedgeworks.llm import bpe, exact_dedup, langid, packing, simhash, sketch, substring_dedup, suffix_dedup
 from wedgeworks.llm.common import table
 
 
@@ -27,6 +27,14 @@ def op5_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.report(table(spark, sf_dir, "documents"))
 
 
+def op6_suffix_array(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix_dedup.digests(table(spark, sf_dir, "documents"))
+
+
+def op7_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substring_dedup.digests(table(spark, sf_dir, "documents"))
+
+
 def op8_sketch(spark: SparkSession, sf_dir: str) -> DataFrame:
     return sketch.edited_report(table(spark, sf_dir, "documents"))
 
@@ -36,7 +44,7 @@ def op9_best_fit(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_language, op2_exact_dedup, op3_bpe, op5_simhash, op8_sketch, op9_best_fit)}
+    return {f.__name__: f for f in (op1_language, op2_exact_dedup, op3_bpe, op5_simhash, op6_suffix_array, op7_substrings, op8_sketch, op9_best_fit)}
 
 
 def oracle_sql() -> dict[str, str]:
