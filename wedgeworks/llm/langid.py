@@ -16,7 +16,9 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 from dataclasses import dataclass, field
+from itertools import chain
 
+import ahocorasick
 import numpy as np
 import pyarrow as pa
 import regex
@@ -51,49 +53,60 @@ def vocabulary(path: str) -> dict[str, int]:
     return found
 
 
-def arcs(words: list[str], pieces: dict[str, int]) -> tuple[np.ndarray, ...]:
-    """Every piece that fits somewhere: word, begin, end, piece; each single character fits, if only as unknown."""
-    word, begin, end, piece = [], [], [], []
-    get = pieces.get
-    for w, text in enumerate(words):
-        n = len(text)
-        for i in range(n):
-            for j in range(i + 1, min(n, i + LONGEST_PIECE) + 1):
-                p = get(text[i:j])
-                if p is None:
-                    if j > i + 1:
-                        continue
-                    p = 0
-                word.append(w)
-                begin.append(i)
-                end.append(j)
-                piece.append(p)
-    return tuple(np.array(x, np.int64) for x in (word, begin, end, piece))
-
-
-def forward(words: list[str], edges: tuple[np.ndarray, ...], p: np.ndarray) -> np.ndarray:
-    """Sums over all segmentations of each prefix, one language: a row for each word, a column for each position."""
-    word, begin, end, piece = edges
-    sums = np.zeros((len(words), max(map(len, words), default=0) + 1))
-    sums[:, 0] = 1
-    order = np.argsort(end, kind="stable")
-    stops = np.searchsorted(end[order], np.arange(sums.shape[1] + 1))
-    for j in range(1, sums.shape[1]):
-        at = order[stops[j] : stops[j + 1]]
-        sums[:, j] = np.bincount(word[at], sums[word[at], begin[at]] * p[piece[at]], len(words))
-    return sums
-
-
-def backward(words: list[str], edges: tuple[np.ndarray, ...], p: np.ndarray) -> np.ndarray:
-    word, begin, end, piece = edges
-    lengths = np.fromiter(map(len, words), np.int64, len(words))
-    sums = np.zeros((len(words), lengths.max(initial=0) + 1))
-    sums[np.arange(len(words)), lengths] = 1
-    order = np.argsort(begin, kind="stable")
-    stops = np.searchsorted(begin[order], np.arange(sums.shape[1] + 1))
-    for i in range(sums.shape[1] - 2, -1, -1):
-        at = order[stops[i] : stops[i + 1]]
-        sums[:, i] += np.bincount(word[at], sums[word[at], end[at]] * p[piece[at]], len(words))
+@dataclass
+class Arcs:
+    """Every piece that fits somewhere in a row of words.  Nodes are places between characters; each word has its own."""
+
+    first: np.ndarray  # node where each word begins
+    last: np.ndarray
+    word: np.ndarray  # of each arc
+    begin: np.ndarray  # nodes
+    end: np.ndarray
+    piece: np.ndarray
+
+
+class Matcher:
+    """Finds all pieces in all places in one pass; a single character that is no piece fits as unknown."""
+
+    def __init__(self, pieces: dict[str, int]):
+        self.automaton = ahocorasick.Automaton()
+        self.sizes = np.ones(len(pieces) + 1, np.int64)
+        for piece, i in pieces.items():
+            self.automaton.add_word(piece, i)
+            self.sizes[i] = len(piece)
+        self.automaton.make_automaton()
+
+    def arcs(self, words: list[str]) -> Arcs:
+        lengths = np.fromiter(map(len, words), np.int64, len(words))
+        last = np.cumsum(lengths + 1) - 1
+        first = last - lengths
+        row = "\n".join(words) + "\n"
+        found = np.fromiter(chain.from_iterable(self.automaton.iter(row)), np.int64).reshape(-1, 2)
+        end, piece = found[:, 0] + 1, found[:, 1]
+        begin = end - self.sizes[piece]
+        alone = np.ones(len(row), bool)
+        alone[last] = False
+        alone[begin[end - begin == 1]] = False
+        unknown = np.flatnonzero(alone)
+        begin, end = np.r_[begin, unknown], np.r_[end, unknown + 1]
+        piece = np.r_[piece, np.zeros(len(unknown), np.int64)]
+        return Arcs(first, last, np.searchsorted(first, begin, side="right") - 1, begin, end, piece)
+
+
+def path_sums(arcs: Arcs, p: np.ndarray, back: bool = False) -> np.ndarray:
+    """Sums over all ways to cut from a word's begin to each node, or from there to its end; a column for each language."""
+    origin, goal, edge = (arcs.begin, arcs.end, arcs.first) if not back else (arcs.end, arcs.begin, arcs.last)
+    steps = np.abs(goal - edge[arcs.word])  # all arcs into nodes so many places from the edge are taken together
+    order = np.lexsort((goal, steps))
+    origin, goal, piece, steps = origin[order], goal[order], arcs.piece[order], steps[order]
+    heads = np.flatnonzero(np.r_[True, goal[1:] != goal[:-1]]) if len(goal) else np.zeros(0, np.int64)
+    bounds = np.searchsorted(steps, np.arange(1, int(steps.max(initial=0)) + 2))
+    sums = np.zeros((int(arcs.last.max(initial=0)) + 1, p.shape[1]))
+    sums[edge] = 1
+    at = np.searchsorted(heads, bounds)
+    for lo, hi, a, b in zip(bounds, bounds[1:], at, at[1:]):
+        if lo < hi:
+            sums[goal[heads[a:b]]] = np.add.reduceat(sums[origin[lo:hi]] * p[piece[lo:hi]], heads[a:b] - lo)
     return sums
 
 
@@ -109,20 +122,16 @@ def log_forward(text: str, pieces: dict[str, int], log_p: np.ndarray) -> np.ndar
     return sums[-1]
 
 
-def fit_pieces(words: list[str], counts: np.ndarray, pieces: dict[str, int], rounds: int = ROUNDS) -> np.ndarray:
+def fit_pieces(arcs: Arcs, counts: np.ndarray, size: int, rounds: int = ROUNDS) -> np.ndarray:
     """EM for one language: probability of each piece."""
-    p = np.full(len(pieces) + 1, 1.0 / (len(pieces) + 1))
-    if not words:
-        return p
-    edges = arcs(words, pieces)
-    word, begin, end, piece = edges
+    p = np.full((size, 1), 1.0 / size)
     for _ in range(rounds):
-        ahead, behind = forward(words, edges, p), backward(words, edges, p)
-        whole = np.maximum(behind[:, 0], 1e-300)
-        expected = ahead[word, begin] * p[piece] * behind[word, end] / whole[word] * counts[word]
-        p = np.bincount(piece, expected, len(p)) + SMOOTH
+        ahead, behind = path_sums(arcs, p)[:, 0], path_sums(arcs, p, back=True)[:, 0]
+        whole = np.maximum(behind[arcs.first], 1e-300)
+        expected = ahead[arcs.begin] * p[arcs.piece, 0] * behind[arcs.end] / whole[arcs.word] * counts[arcs.word]
+        p = (np.bincount(arcs.piece, expected, size) + SMOOTH)[:, None]
         p /= p.sum()
-    return p
+    return p[:, 0]
 
 
 @dataclass
@@ -131,12 +140,13 @@ class Model:
     pieces: dict[str, int]
     log_p: np.ndarray  # a row for each language
     log_prior: np.ndarray
-    most: int = 500_000
+    most: int = 600_000
     memo: dict[str, int] = field(default_factory=dict)
     known: np.ndarray | None = None
+    matcher: Matcher | None = None
 
     def __getstate__(self):
-        return self.__dict__ | {"memo": {}, "known": None}
+        return self.__dict__ | {"memo": {}, "known": None, "matcher": None}
 
     def word_scores(self, words: list[str]) -> np.ndarray:
         """Log probability of each word, a column for each language."""
@@ -144,9 +154,9 @@ class Model:
         short = [i for i, w in enumerate(words) if len(w) <= LONG_WORD]
         some = [BEGIN + words[i] for i in short]
         if some:
-            edges, lengths = arcs(some, self.pieces), np.fromiter(map(len, some), np.int64, len(some))
-            for k in range(len(self.langs)):
-                found[short, k] = np.log(forward(some, edges, np.exp(self.log_p[k]))[np.arange(len(some)), lengths])
+            self.matcher = self.matcher or Matcher(self.pieces)
+            arcs = self.matcher.arcs(some)
+            found[short] = np.log(path_sums(arcs, np.exp(self.log_p).T.copy())[arcs.last])
         for i, w in enumerate(words):
             if len(w) > LONG_WORD:
                 found[i] = log_forward(BEGIN + w, self.pieces, self.log_p)
@@ -199,7 +209,8 @@ def fit(labelled: DataFrame, path: str, train_docs: int = TRAIN_DOCS) -> Model:
     pieces = vocabulary(path)
     counts = counts[counts.word.str.len() <= LONG_WORD]
     langs = sorted(counts.lang.unique())
-    tables = [fit_pieces([BEGIN + w for w in g.word], g["count"].to_numpy(float), pieces) for _, g in counts.groupby("lang")]
+    matcher = Matcher(pieces)
+    tables = [fit_pieces(matcher.arcs([BEGIN + w for w in g.word]), g["count"].to_numpy(float), len(pieces) + 1) for _, g in counts.groupby("lang")]
     totals = counts.groupby("lang")["count"].sum().to_numpy(float)
     return Model(langs, pieces, np.log(np.array(tables).reshape(len(langs), len(pieces) + 1)), np.log(totals / max(1.0, totals.sum())))
 

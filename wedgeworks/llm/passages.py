@@ -12,7 +12,8 @@ spans with one anchor are a piece; a corpus has about ``(length - q) / 2`` times
    counted by two independent 64-bit hashes, with partial aggregation.
 
 Documents are known by ``did`` (doc_id, null ones last) and a tag of their text in ``pos``, which also holds a
-piece's first span and number of spans.  Rows that repeat entirely share all marks.
+piece's first span and number of spans.  Rows that repeat entirely share all marks.  A text of more than 16 MB is hashed in one row of its own; its anchors
+still depend on content alone, since places within 16 million units of each other are told apart.
 """
 
 from __future__ import annotations
@@ -22,14 +23,16 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from wedgeworks.llm.chunks import groups
 from wedgeworks.llm.common import cut, parallelism
 from wedgeworks.llm.sketch import Powers, span_hashes, word_spans
 
 HOT = 2_000
+#: Bytes of text that are looked at together, which bounds a worker's memory.
+GROUP_BYTES = 400_000
 TAGS = 1 << 14
 LAST_ID = (1 << 63) - 1
 SECOND = Powers(np.uint64(0xD6E8FEB86659FD93))
@@ -124,29 +127,26 @@ def pieces(docs: DataFrame, kind: Kind) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             did, tag = (batch.column(c).to_numpy() for c in ("did", "tag"))
-            texts = batch.column("text").to_pylist()
-            for some in groups(texts, 1_000_000):
-                for few in split_long([texts[i].encode() for i in some]):
-                    rows = np.array(some)[few]
-                    text, first, spans, h, ch = pieces_of(units([texts[i].encode() for i in rows], kind), kind)
-                    own = rows[text]
-                    yield pa.RecordBatch.from_arrays(longs(h, ch, did[own], tag[own] << 48 | first << 8 | spans), names)
+            sizes = pc.binary_length(batch.column("text")).to_numpy(zero_copy_only=False)
+            for a, b in stretches(sizes, GROUP_BYTES):
+                texts = [t.encode() for t in batch.column("text").slice(a, b - a).to_pylist()]
+                text, first, spans, h, ch = pieces_of(units(texts, kind), kind)
+                own = text + a
+                yield pa.RecordBatch.from_arrays(longs(h, ch, did[own], tag[own] << 48 | first << 8 | spans), names)
 
     return docs.select("did", "tag", "text").mapInArrow(run, "h long, ch long, did long, pos long")
 
 
-def split_long(texts: list[bytes], most: int = 1 << 23) -> Iterator[list[int]]:
-    """Indexes of texts in runs of at most ``most`` bytes; a longer text stands alone."""
-    own: list[int] = []
-    size = 0
-    for i, t in enumerate(texts):
-        if own and size + len(t) > most:
-            yield own
-            own, size = [], 0
-        own.append(i)
-        size += len(t)
-    if own:
-        yield own
+def stretches(sizes: np.ndarray, most: int) -> Iterator[tuple[int, int]]:
+    """Successive stretches of rows of at most ``most`` bytes together; a larger row stands alone."""
+    begin, total = 0, 0
+    for i, size in enumerate(sizes.tolist()):
+        if i > begin and total + size > most:
+            yield begin, i
+            begin, total = i, 0
+        total += size
+    if begin < len(sizes):
+        yield begin, len(sizes)
 
 
 Solver = Callable[[list[np.ndarray], np.ndarray, np.ndarray], Iterator[tuple[int, np.ndarray]]]
@@ -217,7 +217,7 @@ def moved(pos: int, begin: int, number: int) -> int:
     return (pos >> 8) + begin << 8 | number
 
 
-def solve(texts: DataFrame, kind: Kind, solver: Solver, size: int = 2_000_000) -> DataFrame:
+def solve(texts: DataFrame, kind: Kind, solver: Solver, size: int = 800_000) -> DataFrame:
     """did, pos of the marked spans, found among the contents of each anchor."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -7,7 +7,7 @@ from collections.abc import Callable
 from wedgeworks import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from wedgeworks.llm import bpe, exact_dedup, langid, packing, simhash, sketch, substring_dedup, suffix_dedup
+from wedgeworks.llm import bpe, exact_dedup, langid, line_dedup, packing, simhash, sketch, substring_dedup, suffix_dedup
 from wedgeworks.llm.common import table
 
 
@@ -43,8 +43,12 @@ def op9_best_fit(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.best_fit(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
+def op10_fuzzy_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_dedup.report(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_language, op2_exact_dedup, op3_bpe, op5_simhash, op6_suffix_array, op7_substrings, op8_sketch, op9_best_fit)}
+    return {f.__name__: f for f in (op1_language, op2_exact_dedup, op3_bpe, op5_simhash, op6_suffix_array, op7_substrings, op8_sketch, op9_best_fit, op10_fuzzy_lines)}
 
 
 def oracle_sql() -> dict[str, str]:
