@@ -7,7 +7,7 @@ from collections.abc import Callable
 from wedgeworks import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from wedgeworks.llm import bpe, exact_dedup, langid, line_dedup, packing, simhash, sketch, substring_dedup, suffix_dedup
+from wedgeworks.llm import bpe, exact_dedup, langid, line_dedup, packing, simhash, sketch, substring_dedup, suffix_dedup, warc
 from wedgeworks.llm.common import table
 
 
@@ -23,6 +23,10 @@ def op3_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.digests(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.json"))
 
 
+def op4_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return warc.round_trip(table(spark, sf_dir, "pages"))
+
+
 def op5_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.report(table(spark, sf_dir, "documents"))
 
@@ -48,8 +52,8 @@ def op10_fuzzy_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_language, op2_exact_dedup, op3_bpe, op5_simhash, op6_suffix_array, op7_substrings, op8_sketch, op9_best_fit, op10_fuzzy_lines)}
+    return {f.__name__: f for f in (op1_language, op2_exact_dedup, op3_bpe, op4_warc, op5_simhash, op6_suffix_array, op7_substrings, op8_sketch, op9_best_fit, op10_fuzzy_lines)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op2_exact_dedup": exact_dedup.SQL}
+    return {"op2_exact_dedup": exact_dedup.SQL, "op4_warc": warc.SQL}
