@@ -25,6 +25,7 @@ import regex
 import sentencepiece
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import DoubleType, StringType, StructField, StructType
 
 from wedgeworks.llm.chunks import groups
 
@@ -242,6 +243,22 @@ def predict(docs: DataFrame, model: Model) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, lang_pred string, score double")
 
 
+def annotate(docs: DataFrame, model: Model, lang: str = "lang_pred", score: str = "score") -> DataFrame:
+    """All columns of ``docs`` with two more; rows and null texts as in predict()."""
+    shared = docs.sparkSession.sparkContext.broadcast(model)
+    at = docs.columns.index("text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        own = shared.value
+        for batch in batches:
+            for some in groups([t or "" for t in batch.column(at).to_pylist()]):
+                part = batch.slice(some[0], len(some))
+                langs, scores = own.predict([t or "" for t in part.column(at).to_pylist()])
+                yield pa.RecordBatch.from_arrays([*part.columns, pa.array(langs, pa.string()), pa.array(scores, pa.float64())], [*part.schema.names, lang, score])
+
+    return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField(lang, StringType()), StructField(score, DoubleType())]))
+
+
 def identify(docs: DataFrame, path: str) -> DataFrame:
     """Learn from the rows that are not held out, predict all: doc_id, held_out, lang_pred, score."""
     model = fit(docs.where(~held_out(F.col("doc_id"))), path)
