@@ -30,7 +30,7 @@ from pyspark.sql import functions as F
 from wedgeworks.llm.common import cut, parallelism
 from wedgeworks.llm.sketch import Powers, span_hashes, word_spans
 
-HOT = 2_000
+HOT = 20_000
 #: Bytes of text that are looked at together, which bounds a worker's memory.
 GROUP_BYTES = 400_000
 TAGS = 1 << 14
