@@ -23,8 +23,9 @@ def solve_sql(shipped: DataFrame) -> DataFrame:
     one = shipped.select(*keys, F.col("lo").alias("cone"), F.col("hi").alias("piv1"), F.col("deg_hi").alias("d1"), *([F.col("clo").alias("c0"), F.col("chi").alias("c1")] if carried else []))
     two = shipped.select(*keys, F.col("lo").alias("cone"), F.col("hi").alias("piv2"), F.col("deg_hi").alias("d2"), *([F.col("chi").alias("c2")] if carried else []))
     wedges = one.join(two, [*keys, "cone"]).where(F.struct("d1", "piv1") < F.struct("d2", "piv2"))
-    closing = shipped.select(*keys, F.col("lo").alias("piv1"), F.col("hi").alias("piv2"))
-    found = wedges.join(closing, [*keys, "piv1", "piv2"], "left_semi")
+    closing = shipped.select(*keys, F.col("lo").alias("piv1"), F.col("hi").alias("piv2"), F.col("deg_hi").alias("d2"), *([F.col("clo").alias("c1"), F.col("chi").alias("c2")] if carried else []))
+    on = closing.columns  # all columns, so that the three sides read one and the same shuffle
+    found = wedges.join(closing, on, "left_semi")
     return found.select("sp", "cone", "piv1", "piv2", *(["c0", "c1", "c2"] if carried else []))
 
 

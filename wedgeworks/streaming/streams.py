@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import json
 import uuid
 from collections.abc import Iterator
 from dataclasses import dataclass
@@ -123,7 +124,8 @@ def interval_pairs(events: DataFrame, seconds: int = 3600, delay: str = "2 hours
 
 def late_rows(query) -> int:
     """Rows that came too late for their state, over the query's recent progress."""
-    return sum(op.get("numRowsDroppedByWatermark", 0) for p in query.recentProgress for op in p.get("stateOperators", []))
+    progress = [json.loads(p.json) if hasattr(p, "json") else p for p in query.recentProgress]
+    return sum(op.get("numRowsDroppedByWatermark", 0) for p in progress for op in p.get("stateOperators", []))
 
 
 def run_to_table(stream: DataFrame) -> DataFrame:
