@@ -30,7 +30,7 @@ from pyspark.sql.types import DoubleType, StringType, StructField, StructType
 from wedgeworks.llm.chunks import groups
 
 #: Labelled rows that the classifier is fitted on, at most; the rest of the labels is not read.
-TRAIN_DOCS = 2_000
+TRAIN_DOCS = 1_000
 ROUNDS = 4
 #: Added to each expected count; also what a character outside the vocabulary gets.
 SMOOTH = 0.05
