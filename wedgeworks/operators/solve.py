@@ -16,16 +16,34 @@ from wedgeworks.plans.rounds import replicate, ship
 from wedgeworks.session import cut
 
 
-def solve_sql(shipped: DataFrame) -> DataFrame:
-    """(sp, cone, piv1, piv2), by a wedge join and a semi join on the partitioning that the rows already have."""
+#: Rows of a partition up to which its edges are hashed instead of sorted; hashed rows cannot spill.
+MOST_HASHED = 2_000_000
+
+
+def fits_hash(plan: TrianglePlan) -> bool:
+    """Whether a partition of a round, even at four times the average, is small enough to hash."""
+    return 4 * plan.shipped() / plan.rounds / plan.partitions <= MOST_HASHED
+
+
+def solve_sql(shipped: DataFrame, hashed: bool = False, plan: TrianglePlan | None = None) -> DataFrame:
+    """(sp, cone, piv1, piv2), by a wedge join and a semi join on the partitioning that the rows already have.
+
+    With a plan, wedges whose far ends share a colour are dropped in triples, where no edge can close them.
+    """
     keys = [c for c in ("slot", "sp") if c in shipped.columns]
     carried = "clo" in shipped.columns
     one = shipped.select(*keys, F.col("lo").alias("cone"), F.col("hi").alias("piv1"), F.col("deg_hi").alias("d1"), *([F.col("clo").alias("c0"), F.col("chi").alias("c1")] if carried else []))
     two = shipped.select(*keys, F.col("lo").alias("cone"), F.col("hi").alias("piv2"), F.col("deg_hi").alias("d2"), *([F.col("chi").alias("c2")] if carried else []))
-    wedges = one.join(two, [*keys, "cone"]).where(F.struct("d1", "piv1") < F.struct("d2", "piv2"))
+    apart = F.lit(True)
+    if plan is not None and plan.method != "vtp":
+        if not carried:
+            one, two = one.withColumn("c1", plan.coloring.expr("piv1")), two.withColumn("c2", plan.coloring.expr("piv2"))
+        apart = (F.col("sp") % (plan.rho + 1) == 0) | (F.col("c1") != F.col("c2"))
+    build = (lambda df: df.hint("shuffle_hash")) if hashed else (lambda df: df)
+    wedges = one.join(build(two), [*keys, "cone"]).where(apart & ((F.col("d1") < F.col("d2")) | ((F.col("d1") == F.col("d2")) & (F.col("piv1") < F.col("piv2")))))
     closing = shipped.select(*keys, F.col("lo").alias("piv1"), F.col("hi").alias("piv2"), F.col("deg_hi").alias("d2"), *([F.col("clo").alias("c1"), F.col("chi").alias("c2")] if carried else []))
     on = closing.columns  # all columns, so that the three sides read one and the same shuffle
-    found = wedges.join(closing, on, "left_semi")
+    found = wedges.join(build(closing), on, "left_semi")
     return found.select("sp", "cone", "piv1", "piv2", *(["c0", "c1", "c2"] if carried else []))
 
 
@@ -95,7 +113,7 @@ def ordered(found: DataFrame, *others: str) -> DataFrame:
 def solve_round(oriented: DataFrame, plan: TrianglePlan, r: int | None = None, solver: str = "sql") -> DataFrame:
     """(sp, cone, piv1, piv2, ttype) of the triangles of a round; r None: of all rounds in one shuffle."""
     shipped = ship(replicate(oriented, plan, r), plan, r)
-    return keep_owned(solve_sql(shipped) if solver == "sql" else solve_pandas(shipped), plan)
+    return keep_owned(solve_sql(shipped, fits_hash(plan), plan) if solver == "sql" else solve_pandas(shipped), plan)
 
 
 def all_rounds(oriented: DataFrame, plan: TrianglePlan, solver: str = "sql") -> DataFrame:
