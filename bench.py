@@ -18,6 +18,9 @@ from wedgeworks.sources.files import discard  # noqa: E402
 from wedgeworks.sources.graphs import GRAPHS  # noqa: E402
 
 
+GRAPHS_TIMED = ("g1", "g4", "g6", "g8")
+
+
 def main() -> None:
     sf, cpus = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1"), os.environ.get("BENCH_CPUS", "8")
     spark = (
@@ -38,7 +41,7 @@ def main() -> None:
 
     # preparation is timed apart, as the methods start from prepared edges
     ready = {}
-    for g in ("g1", "g3", "g4", "g6", "g8"):
+    for g in GRAPHS_TIMED:
         def prepare(g=g):
             edges = cut(GRAPHS[g](spark, sf))
             ready[g] = edges, cut(orient(edges))
@@ -51,13 +54,13 @@ def main() -> None:
         for r in range(plan.rounds):
             discard(solve.ordered(solve.solve_round(oriented, plan, r)))
 
-    for g in ("g1", "g3", "g4", "g6", "g8"):
-        timed(f"{g}_mrcp", lambda g=g: run(g, rounds=6))
+    for g in GRAPHS_TIMED:
+        timed(f"{g}_mrcp", lambda g=g: run(g, rounds=3))
         timed(f"{g}_tsp", lambda g=g: run(g, "tsp"))
-        timed(f"{g}_vtp", lambda g=g: run(g, "vtp", rho=8))
+        timed(f"{g}_vtp", lambda g=g: run(g, "vtp", rho=7))
         timed(f"{g}_join", lambda g=g: discard(baselines.join_triangles(*ready[g])))
-    for r in (1, 2, 3, 12):
-        timed(f"g1_mrcp_r{r}", lambda r=r: run("g1", rounds=r))
+    for r in (1, 2, 6, 12):
+        timed(f"g4_mrcp_r{r}", lambda r=r: run("g4", rounds=r))
     timed("noop_job", lambda: baselines.noop_job(ready["g1"][0], 16).collect())
     edges = ready["g1"][0]
     n = edges.count()

@@ -141,7 +141,9 @@ def unpack_columns(sp: str, colours: int) -> list[Column]:
 
 
 def triangle_type(*colours: Column) -> Column:
-    return F.size(F.array_distinct(F.array(*colours)))
+    """How many different colours the corners have."""
+    x, y, z = colours
+    return F.when((x == y) & (y == z), 1).when((x == y) | (y == z) | (x == z), 2).otherwise(3)
 
 
 def owner(found: list[int], colours: int, method: str = "mrcp") -> tuple[int, int, int]:
@@ -159,16 +161,16 @@ def owner(found: list[int], colours: int, method: str = "mrcp") -> tuple[int, in
 
 def owner_column(found: list[Column], colours: int, method: str = "mrcp") -> Column:
     """As owner(), packed."""
-    own = F.array_sort(F.array_distinct(F.array(*found)))
-    at = lambda a, n: F.element_at(a, n)
-    if method == "vtp":  # of the first three colours at least as many are absent as are missing
-        spare = F.array_except(F.array(*(F.lit(c) for c in range(3))), own)
-        full = F.array_sort(F.slice(F.concat(own, F.array_sort(spare)), 1, 3))
-        return pack_column(at(full, 1), at(full, 2), at(full, 3), colours)
-    next_one = F.pmod(at(own, 1) + 1, F.lit(colours))
-    none = F.lit(-1)
-    return (
-        F.when(F.size(own) == 3, pack_column(at(own, 1), at(own, 2), F.get(own, F.lit(2)), colours))
-        .when(F.size(own) == 2, pack_column(at(own, 1), F.get(own, F.lit(1)), none, colours))
-        .otherwise(pack_column(F.least(at(own, 1), next_one), F.greatest(at(own, 1), next_one), none, colours))
-    )
+    low, high = F.least(*found), F.greatest(*found)
+    mid = found[0] + found[1] + found[2] - low - high
+    one, three = low == high, (low < mid) & (mid < high)
+    if method == "vtp":
+        first = F.when(low > 0, F.lit(0)).when(high > 1, F.lit(1)).otherwise(F.lit(2))  # the least colour that is absent
+        second = F.when(low == 1, F.lit(2)).otherwise(F.lit(1))  # and the other that is, beside one colour
+        third = F.when(three, mid).when(one, second).otherwise(high)
+        ends = [F.when(three, low).otherwise(first), F.when(three, high).otherwise(low), third]
+        least, most = F.least(*ends), F.greatest(*ends)
+        return pack_column(least, ends[0] + ends[1] + ends[2] - least - most, most, colours)
+    other = F.when(one, (low + 1) % colours).otherwise(high)
+    pair = pack_column(F.least(low, other), F.greatest(low, other), F.lit(-1), colours)
+    return F.when(three, pack_column(low, mid, high, colours)).otherwise(pair)

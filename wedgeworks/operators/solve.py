@@ -6,7 +6,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from wedgeworks.functions.algebra import owner_column, triangle_type
@@ -34,17 +34,18 @@ def solve_sql(shipped: DataFrame, hashed: bool = False, plan: TrianglePlan | Non
     carried = "clo" in shipped.columns
     one = shipped.select(*keys, F.col("lo").alias("cone"), F.col("hi").alias("piv1"), F.col("deg_hi").alias("d1"), *([F.col("clo").alias("c0"), F.col("chi").alias("c1")] if carried else []))
     two = shipped.select(*keys, F.col("lo").alias("cone"), F.col("hi").alias("piv2"), F.col("deg_hi").alias("d2"), *([F.col("chi").alias("c2")] if carried else []))
-    apart = F.lit(True)
+    apart, coloured = F.lit(True), carried or plan is not None
+    if plan is not None and not carried:  # once for each row, not for each wedge
+        one = one.withColumn("c0", plan.coloring.expr("cone")).withColumn("c1", plan.coloring.expr("piv1"))
+        two = two.withColumn("c2", plan.coloring.expr("piv2"))
     if plan is not None and plan.method != "vtp":
-        if not carried:
-            one, two = one.withColumn("c1", plan.coloring.expr("piv1")), two.withColumn("c2", plan.coloring.expr("piv2"))
         apart = (F.col("sp") % (plan.rho + 1) == 0) | (F.col("c1") != F.col("c2"))
     build = (lambda df: df.hint("shuffle_hash")) if hashed else (lambda df: df)
     wedges = one.join(build(two), [*keys, "cone"]).where(apart & ((F.col("d1") < F.col("d2")) | ((F.col("d1") == F.col("d2")) & (F.col("piv1") < F.col("piv2")))))
     closing = shipped.select(*keys, F.col("lo").alias("piv1"), F.col("hi").alias("piv2"), F.col("deg_hi").alias("d2"), *([F.col("clo").alias("c1"), F.col("chi").alias("c2")] if carried else []))
     on = closing.columns  # all columns, so that the three sides read one and the same shuffle
     found = wedges.join(build(closing), on, "left_semi")
-    return found.select("sp", "cone", "piv1", "piv2", *(["c0", "c1", "c2"] if carried else []))
+    return found.select("sp", "cone", "piv1", "piv2", *(["c0", "c1", "c2"] if coloured else []))
 
 
 def local_triangles(lo: np.ndarray, hi: np.ndarray, rank: np.ndarray) -> np.ndarray:
@@ -89,15 +90,12 @@ def solve_pandas(shipped: DataFrame) -> DataFrame:
     return shipped.select("sp", "lo", "hi", "deg_hi").groupBy("sp").applyInPandas(solve, "sp long, cone long, piv1 long, piv2 long")
 
 
-def corner_colours(found: DataFrame, plan: TrianglePlan) -> list[Column]:
-    if plan.coloring.by_expression:
-        return [plan.coloring.expr(c) for c in ("cone", "piv1", "piv2")]
-    return [F.col(c) for c in ("c0", "c1", "c2")]
-
-
 def keep_owned(found: DataFrame, plan: TrianglePlan) -> DataFrame:
     """Only hits in the owner's subproblem, with ttype.  Within triples of mrcp and tsp all hits are owned."""
-    colours = corner_colours(found, plan)
+    if "c0" not in found.columns:  # made by a generator, so that the filter below does not compute them over and over
+        three = F.struct(*(plan.coloring.expr(v).alias(c) for v, c in (("cone", "c0"), ("piv1", "c1"), ("piv2", "c2"))))
+        found = found.select("*", F.inline(F.array(three)))
+    colours = [F.col(c) for c in ("c0", "c1", "c2")]
     own = F.col("sp") == owner_column(colours, plan.rho, plan.method)
     if plan.method != "vtp":
         own = (F.col("sp") % (plan.rho + 1) > 0) | own
@@ -152,7 +150,7 @@ def solve_subproblem(oriented: DataFrame, plan: TrianglePlan, i: int, j: int, k:
     from wedgeworks.functions.algebra import pack
 
     copies = replicate(oriented, plan).where(F.col("sp") == pack(i, j, k, plan.rho))
-    return keep_owned(solve_sql(ship(copies, plan)), plan)
+    return keep_owned(solve_sql(ship(copies, plan), fits_hash(plan), plan), plan)
 
 
 def foreach_triangle(triangles: DataFrame, visit) -> None:
