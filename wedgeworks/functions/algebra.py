@@ -161,8 +161,16 @@ def owner(found: list[int], colours: int, method: str = "mrcp") -> tuple[int, in
 
 def owner_column(found: list[Column], colours: int, method: str = "mrcp") -> Column:
     """As owner(), packed."""
-    low, high = F.least(*found), F.greatest(*found)
-    mid = found[0] + found[1] + found[2] - low - high
+    return owner_of_sorted(*sorted_three(*found), colours, method)
+
+
+def sorted_three(x: Column, y: Column, z: Column) -> tuple[Column, Column, Column]:
+    low, high = F.least(x, y, z), F.greatest(x, y, z)
+    return low, x + y + z - low - high, high
+
+
+def owner_of_sorted(low: Column, mid: Column, high: Column, colours: int, method: str = "mrcp") -> Column:
+    """As owner_column(), of colours in order."""
     one, three = low == high, (low < mid) & (mid < high)
     if method == "vtp":
         first = F.when(low > 0, F.lit(0)).when(high > 1, F.lit(1)).otherwise(F.lit(2))  # the least colour that is absent

@@ -9,7 +9,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from wedgeworks.functions.algebra import owner_column, triangle_type
+from wedgeworks.functions.algebra import owner_column, owner_of_sorted, sorted_three, triangle_type
 from wedgeworks.operators.prepare import orient
 from wedgeworks.plans.plan import TrianglePlan, plan_triangles
 from wedgeworks.plans.rounds import replicate, ship
@@ -96,10 +96,14 @@ def keep_owned(found: DataFrame, plan: TrianglePlan) -> DataFrame:
         three = F.struct(*(plan.coloring.expr(v).alias(c) for v, c in (("cone", "c0"), ("piv1", "c1"), ("piv2", "c2"))))
         found = found.select("*", F.inline(F.array(three)))
     colours = [F.col(c) for c in ("c0", "c1", "c2")]
-    own = F.col("sp") == owner_column(colours, plan.rho, plan.method)
-    if plan.method != "vtp":
-        own = (F.col("sp") % (plan.rho + 1) > 0) | own
-    return found.where(own).withColumn("ttype", triangle_type(*colours)).drop("c0", "c1", "c2")
+    if plan.method == "vtp":  # after the joins, as the owner takes more to find than the edge that closes
+        names = ("low", "mid", "high")
+        found = found.select("*", F.inline(F.array(F.struct(*(c.alias(n) for c, n in zip(sorted_three(*colours), names))))))
+        found = found.select("*", F.explode(F.array(owner_of_sorted(*map(F.col, names), plan.rho, plan.method))).alias("owner")).drop(*names)
+        own = F.col("sp") == F.col("owner")
+    else:
+        own = (F.col("sp") % (plan.rho + 1) > 0) | (F.col("sp") == owner_column(colours, plan.rho, plan.method))
+    return found.where(own).withColumn("ttype", triangle_type(*colours)).drop("c0", "c1", "c2", "owner")
 
 
 def ordered(found: DataFrame, *others: str) -> DataFrame:
