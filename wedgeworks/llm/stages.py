@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from wedgeworks.llm import langid, line_dedup, packing, simhash, substring_dedup
+from wedgeworks.llm import langid, line_dedup, near_copies, packing, substring_dedup
 
 #: Posterior below which a language is no decision.
 SURE = 0.5
@@ -35,11 +35,10 @@ def fresh_lines(docs: DataFrame) -> DataFrame:
 
 
 def no_near_copies(docs: DataFrame) -> DataFrame:
-    """One row of each group of near copies."""
+    """One row of each group of near copies: documents whose shingles have a similarity of 0.8 or more."""
     known = docs.withColumn("row of docs", F.monotonically_increasing_id())
-    groups = simhash.near_groups(known.select(F.col("row of docs").alias("uid"), "doc_id", "text"), SHINGLE)
-    keepers = groups.where("keep").select(F.col("uid").alias("row of docs"))
-    return known.join(keepers, "row of docs", "left_semi").drop("row of docs")
+    keepers = near_copies.keepers(known.select(F.col("row of docs").alias("uid"), "doc_id", "text"), SHINGLE)
+    return known.join(keepers.withColumnRenamed("uid", "row of docs"), "row of docs", "left_semi").drop("row of docs")
 
 
 def fresh_words(docs: DataFrame) -> DataFrame:
