@@ -2,9 +2,10 @@ import hashlib
 import random
 from collections import Counter
 
+import numpy as np
 import pytest
 
-from wedgeworks.llm import substring_dedup, suffix_dedup
+from wedgeworks.llm import passages, substring_dedup, suffix_dedup
 
 
 def made(seed, n=150):
@@ -96,3 +97,21 @@ def test_automaton():
                 assert size == max(n for n in range(j + 2) if n == 0 or has(n))
             a.add(words)
             texts.append(words)
+
+
+@pytest.mark.parametrize("words", [True, False])
+def test_anchors_beyond_the_range_of_places(monkeypatch, words):
+    r = random.Random(8)
+    kind = passages.Kind(words, 12, 4)
+    passage = " ".join(r.choice("abcdefgh") * 2 for _ in range(40))
+    texts = [" ".join(r.choice("ijklmnop") * 2 for _ in range(n)) + " " + passage for n in (3, 1000)]
+    at = [len(t[: t.index(passage)].split()) if words else t.index(passage) for t in texts]
+    size = len(passage.split()) if words else len(passage)
+    monkeypatch.setattr(passages, "PLACE", np.uint64((1 << 8) - 1))
+    found = []
+    for text, begin in zip(texts, at):
+        _, first, spans, anchors, _ = passages.pieces_of(passages.units([text.encode()], kind), kind)
+        every = dict(zip(np.repeat(first - np.cumsum(np.r_[0, spans[:-1]]), spans) + np.arange(spans.sum()), np.repeat(anchors, spans)))
+        found.append([every[begin + k] for k in range(size - kind.length + 1)])
+    assert [len(set(f)) > 1 for f in found] == [True, True]
+    assert found[0] == found[1]

@@ -12,8 +12,8 @@ spans with one anchor are a piece; a corpus has about ``(length - q) / 2`` times
    counted by two independent 64-bit hashes, with partial aggregation.
 
 Documents are known by ``did`` (doc_id, null ones last) and a tag of their text in ``pos``, which also holds a
-piece's first span and number of spans.  Rows that repeat entirely share all marks.  A text of more than 16 MB is hashed in one row of its own; its anchors
-still depend on content alone, since places within 16 million units of each other are told apart.
+piece's first span and number of spans.  Rows that repeat entirely share all marks.  A text of more than 16 MB is hashed in one row of its own; a
+place is found by its last 24 bits and the span that it lies in, so its anchors too depend on content alone.
 """
 
 from __future__ import annotations
@@ -95,13 +95,13 @@ def pieces_of(u: Units, kind: Kind) -> tuple[np.ndarray, ...]:
         return none
     at = np.arange(n - kind.gram + 1)
     hashes = span_hashes(u.values, at, at + kind.gram)
-    places = least_places((hashes & ~PLACE) | at.astype(np.uint64), kind.grams) & PLACE
+    places = least_places((hashes & ~PLACE) | (at.astype(np.uint64) & PLACE), kind.grams) & PLACE
     counts = np.maximum(u.ends - u.begins - kind.length + 1, 0)
     text = np.repeat(np.arange(len(counts)), counts)
     if not len(text):
         return none
     start = np.arange(len(text)) - np.repeat(np.cumsum(counts) - counts, counts) + u.begins[text]
-    anchor = places[start].astype(np.int64)
+    anchor = start + (places[start].astype(np.int64) - start & int(PLACE))
     new = np.flatnonzero(np.r_[True, (anchor[1:] != anchor[:-1]) | (text[1:] != text[:-1])])
     spans = np.diff(np.r_[new, len(text)])
     first = start[new]
