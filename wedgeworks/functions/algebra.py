@@ -10,6 +10,7 @@ import math
 from collections.abc import Iterator
 from dataclasses import dataclass
 
+import numpy as np
 from pyspark.sql import Column
 from pyspark.sql import functions as F
 
@@ -68,6 +69,25 @@ def in_round(colours: int, total: int, r: int) -> int:
     return triples + (colours * share - doubled) // 2
 
 
+def in_rounds(colours: int, total: int) -> list[int]:
+    """Number of subproblems of each round, for any number of rounds, by counting residues instead of subproblems.
+
+    Of all ordered choices with a residue, those that repeat a colour are taken off again.
+    """
+    own = np.bincount(np.arange(colours) % total, minlength=total).astype(object)
+    twice = np.bincount(2 * np.arange(colours) % total, minlength=total).astype(object)
+    thrice = np.bincount(3 * np.arange(colours) % total, minlength=total).astype(object)
+
+    def together(x, y):
+        full = np.convolve(x, y)
+        return np.array([sum(full[r::total]) for r in range(total)], object)
+
+    two = together(own, own)
+    pairs = (two - twice) // 2
+    triples = (together(two, own) - 3 * together(twice, own) + 2 * thrice) // 6
+    return (pairs + triples).tolist()
+
+
 def deviation_bounds(colours: int, total: int) -> tuple[float, float]:
     """How far a round's number of subproblems may lie below and above the average, where rounds divide colours."""
     if total % 2 and total % 3:
@@ -93,6 +113,14 @@ def lex_rank_sql(i: str, j: str, k: str, colours: int) -> str:
     return f"({first} + {t(f'{n} - {i}')} - {t(f'{colours} - {j}')} + if({k} >= 0, {k} - {j}, 0))"
 
 
+def lex_rank_column(i: Column, j: Column, k: Column, colours: int) -> Column:
+    """lex_rank() of columns; all divisions are exact."""
+    n = colours - 1
+    half = lambda x: x * (x + 1) / 2
+    before = n * (n + 1) * (n + 2) // 6 - (n - i) * (n - i + 1) * (n - i + 2) / 6
+    return (before + half(n - i) - half(colours - j) + F.when(k >= 0, k - j).otherwise(0)).cast("long")
+
+
 @dataclass(frozen=True)
 class ModSchedule:
     """A subproblem's round is the sum of its colours, modulo the rounds."""

@@ -66,21 +66,34 @@ class PolyColoring(Coloring):
         return acc % self.rho
 
 
-def log_wise(rho: int, edges: int, seed: int = 42) -> PolyColoring:
+def prime_for(top: int) -> int:
+    """The prime of a field that holds all ids up to ``top``."""
+    if top >= WIDE_PRIME:
+        raise ValueError(f"vertex id {top} is not below 2**61 - 1: number the vertices first")
+    return SMALL_PRIME if top < SMALL_PRIME else WIDE_PRIME
+
+
+def log_wise(rho: int, edges: int, seed: int = 42, prime: int = SMALL_PRIME) -> PolyColoring:
     """Independence that grows with the logarithm of the edges."""
-    return PolyColoring(rho, max(2, math.ceil(math.log2(max(2, edges)))), SMALL_PRIME, seed)
+    return PolyColoring(rho, max(2, math.ceil(math.log2(max(2, edges)))), prime, seed)
 
 
 @dataclass(frozen=True)
 class TabulationColoring(Coloring):
     """Two characters of ``bits`` bits and their sum look up random cells, which are combined by exclusive or.
 
-    The sum makes it 4-independent.  Ids must be below 2 ** (2 * bits).
+    The sum makes it 4-independent.  Ids must be below 2 ** (2 * bits); with ``wide`` larger ones, below 2**61 - 1, are
+    first brought there by a pairwise independent hash, which adds its few collisions.
     """
 
     rho: int
     bits: int = 8
     seed: int = 42
+    wide: bool = False
+
+    @property
+    def reduction(self) -> PolyColoring:
+        return PolyColoring(1 << 2 * self.bits, 2, WIDE_PRIME, self.seed + 1)
 
     @property
     def tables(self) -> list[list[int]]:
@@ -88,12 +101,14 @@ class TabulationColoring(Coloring):
         return [[r.getrandbits(31) for _ in range(size)] for size in (n, n, 2 * n - 1)]
 
     def sql(self, name: str) -> str:
+        name = self.reduction.sql(name) if self.wide else name
         low, high = f"({name} % {1 << self.bits})", f"(({name} - {name} % {1 << self.bits}) / {1 << self.bits})"
         index = [f"cast({low} as int)", f"cast({high} as int)", f"cast({low} + {high} as int)"]
         cells = [f"element_at(array({', '.join(map(str, t))}), {i} + 1)" for t, i in zip(self.tables, index)]
         return f"cast(cast({cells[0]} ^ {cells[1]} ^ {cells[2]} as bigint) % {self.rho} as int)"
 
     def of(self, v: int) -> int:
+        v = self.reduction.of(v) if self.wide else v
         low, high = v % (1 << self.bits), v >> self.bits
         a, b, c = self.tables
         return (a[low] ^ b[high] ^ c[low + high]) % self.rho
@@ -164,6 +179,7 @@ class BalancedColoring(Coloring):
     rho: int
     edges: int
     seed: int = 42
+    prime: int = SMALL_PRIME
     high: dict[int, int] = field(default_factory=dict)
     load: list[int] = field(default_factory=list)
 
@@ -180,7 +196,7 @@ class BalancedColoring(Coloring):
 
     def attach(self, df: DataFrame, name: str, out: str) -> DataFrame:
         table = df.sparkSession.createDataFrame(list(self.high.items()), "v long, colour int")
-        return FixedColoring(self.rho, table, log_wise(self.rho, self.edges, self.seed), True).attach(df, name, out)
+        return FixedColoring(self.rho, table, log_wise(self.rho, self.edges, self.seed, self.prime), True).attach(df, name, out)
 
 
 def bands(edges: int, m: float) -> tuple[float, float]:

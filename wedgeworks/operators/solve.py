@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -13,16 +14,16 @@ from wedgeworks.functions.algebra import owner_column, owner_of_sorted, sorted_t
 from wedgeworks.operators.prepare import orient
 from wedgeworks.plans.plan import TrianglePlan, plan_triangles
 from wedgeworks.plans.rounds import replicate, ship
-from wedgeworks.session import cut
+from wedgeworks.session import cut, shared_dir
 
 
-#: Rows of a partition up to which its edges are hashed instead of sorted; hashed rows cannot spill.
+#: Rows of a round up to which its edges are hashed instead of sorted: hashed rows cannot spill, and all may be in one partition.
 MOST_HASHED = 2_000_000
 
 
 def fits_hash(plan: TrianglePlan) -> bool:
-    """Whether a partition of a round, even at four times the average, is small enough to hash."""
-    return 4 * plan.shipped() / plan.rounds / plan.partitions <= MOST_HASHED
+    """Whether a round is small enough to hash, however its rows are dealt."""
+    return plan.shipped() / plan.rounds <= MOST_HASHED
 
 
 def solve_sql(shipped: DataFrame, hashed: bool = False, plan: TrianglePlan | None = None) -> DataFrame:
@@ -119,19 +120,25 @@ def solve_round(oriented: DataFrame, plan: TrianglePlan, r: int | None = None, s
 
 
 def all_rounds(oriented: DataFrame, plan: TrianglePlan, solver: str = "sql") -> DataFrame:
-    """All rounds as one lazy table with ``round``; for small numbers of rounds, as each is a part of the plan."""
-    found = None
+    """(sp, cone, piv1, piv2, ttype, round) of all rounds.
+
+    Rounds run one after the other, each a job of its own that is committed to the shared folder before the next one
+    ships anything, so that no more than a round's copies exist at a time.  A single round is left lazy.
+    """
+    spark = oriented.sparkSession
+    if plan.rounds == 1:
+        return solve_round(oriented, plan, 0, solver).withColumn("round", F.lit(0))
+    folder = f"{shared_dir(spark)}/rounds-{uuid.uuid4().hex}"
     for r in range(plan.rounds):
-        part = solve_round(oriented, plan, r, solver).withColumn("round", F.lit(r))
-        found = part if found is None else found.unionByName(part)
-    return found
+        solve_round(oriented, plan, r, solver).write.parquet(f"{folder}/round={r}")
+    return spark.read.schema("sp long, cone long, piv1 long, piv2 long, ttype int, round int").parquet(folder)
 
 
 def enumerate_triangles(edges: DataFrame, heavy: str | None = None, solver: str = "sql", oriented: DataFrame | None = None, **options) -> DataFrame:
     """Each triangle of a simple graph (src, dst) once: (a, b, c), a < b < c.
 
     ``options`` are those of plan_triangles().  ``heavy="auto"`` takes the triangles of vertices with a degree above
-    sqrt(E m) apart.
+    sqrt(E m) apart.  The call counts and orients the edges and, beyond one round, runs the rounds (all_rounds()).
     """
     from wedgeworks.operators.heavy import with_heavy
 
@@ -143,10 +150,17 @@ def enumerate_triangles(edges: DataFrame, heavy: str | None = None, solver: str
 
 
 def count_triangles(edges: DataFrame, by: list[str] | None = None, solver: str = "sql", **options) -> DataFrame:
-    """Number of triangles, in all or by ttype or round; no triangle is shipped."""
-    plan = plan_triangles(edges, **options)
-    found = all_rounds(cut(orient(edges)), plan, solver)
-    return (found.groupBy(*by) if by else found).agg(F.count("*").alias("triangles"))
+    """Number of triangles, in all or by ttype, round or both; no triangle is shipped or stored.
+
+    Each round is counted by a job of its own; what reaches the driver is three numbers a round at most.
+    """
+    plan = plan_triangles(edges, **options).check_space()
+    ready, keys, rows = cut(orient(edges)), by or [], []
+    for r in range(plan.rounds):
+        found = solve_round(ready, plan, r, solver).withColumn("round", F.lit(r))
+        rows += [tuple(row) for row in found.groupBy(*keys).agg(F.count("*").alias("triangles")).collect()]
+    kinds = ", ".join([*(f"{k} int" for k in keys), "triangles long"])
+    return edges.sparkSession.createDataFrame(rows, kinds).groupBy(*keys).agg(F.sum("triangles").alias("triangles"))
 
 
 def solve_subproblem(oriented: DataFrame, plan: TrianglePlan, i: int, j: int, k: int = -1) -> DataFrame:

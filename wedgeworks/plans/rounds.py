@@ -5,7 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from wedgeworks.functions.algebra import LexSchedule, lex_rank_sql, pack_column
+from wedgeworks.functions import algebra
+from wedgeworks.functions.algebra import LexSchedule, lex_rank_column, pack_column
 from wedgeworks.plans.plan import TrianglePlan
 from wedgeworks.session import prepare_session
 
@@ -61,12 +62,17 @@ def replicate(oriented: DataFrame, plan: TrianglePlan, r: int | None = None) ->
     extra = [] if plan.coloring.by_expression else ["clo", "chi"]
     copies = rows.select(F.explode(subproblem_keys(plan, r)).alias("sp"), "lo", "hi", "deg_hi", *extra)
     if r is not None and isinstance(plan.schedule, LexSchedule):
-        chunk, n = plan.schedule.chunk(plan.rho), plan.rho
-        i, j, k = f"((sp div {n + 1}) div {n})", f"((sp div {n + 1}) % {n})", f"(sp % {n + 1} - 1)"
-        copies = copies.where(F.expr(f"{lex_rank_sql(i, j, k, n)} div {chunk}") == r)
+        copies = copies.where(in_lex_round(F.col("sp"), plan, r))
     return copies
 
 
+def in_lex_round(sp: Column, plan: TrianglePlan, r: int) -> Column:
+    """Whether a packed subproblem is of round r in lexicographic order."""
+    n = plan.rho
+    i, j, k = (F.floor(F.floor(sp / (n + 1)) / n), F.floor(sp / (n + 1)) % n, sp % (n + 1) - 1)
+    return F.floor(lex_rank_column(i, j, k, n) / plan.schedule.chunk(n)) == r
+
+
 def slots(plan: TrianglePlan, r: int) -> list[tuple[int, int]]:
     """(packed subproblem, slot): the subproblems of a round numbered 0, 1, ... without a gap."""
     from wedgeworks.functions.algebra import pack
@@ -83,8 +89,8 @@ def ship(copies: DataFrame, plan: TrianglePlan, r: int | None = None) -> DataFra
     spark = prepare_session(copies.sparkSession)
     if not plan.even or r is None:
         return copies.repartition(plan.partitions, "sp")
+    if algebra.in_rounds(plan.rho, plan.rounds)[r] > MOST_SLOTS:
+        raise ValueError(f"more than {MOST_SLOTS} subproblems in a round: take more rounds, or even=False")
     table = slots(plan, r)
-    if len(table) > MOST_SLOTS:
-        return copies.repartition(plan.partitions, "sp")
     known = spark.createDataFrame(table or [(-1, 0)], "sp long, slot int")
     return copies.join(F.broadcast(known), "sp").repartitionById(plan.partitions, "slot")

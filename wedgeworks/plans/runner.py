@@ -8,9 +8,12 @@ from dataclasses import asdict, dataclass, field
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from wedgeworks.functions import algebra
+from wedgeworks.functions.algebra import LexSchedule
 from wedgeworks.operators.solve import ordered, solve_round
 from wedgeworks.plans.plan import TrianglePlan
-from wedgeworks.plans.rounds import colored, subproblem_keys
+from wedgeworks.plans.rounds import colored, in_lex_round, subproblem_keys
+from wedgeworks.session import cut
 
 
 def exists(spark: SparkSession, path: str) -> bool:
@@ -50,36 +53,38 @@ class RunReport:
 
 
 def stages_since(spark: SparkSession, first: int) -> list[dict]:
-    """Shuffle bytes and times of the stages from number ``first`` on, from the status store of a classic session."""
-    try:
-        store = spark.sparkContext._jsc.sc().statusStore()
-        found = []
-        for k in range(first, first + 500):
-            try:
-                s = store.lastStageAttempt(k)
-            except Exception:  # noqa: BLE001  there is no such stage
-                break
-            found.append({"id": k, "write": s.shuffleWriteBytes(), "records": s.shuffleWriteRecords(), "run_ms": s.executorRunTime(), "map": s.shuffleWriteBytes() > 0})
-        return found
-    except Exception:  # noqa: BLE001  not a classic session
+    """Shuffle bytes and times of all stages from number ``first`` on, from the status store of a classic session."""
+    last = next_stage(spark)
+    if min(first, last) < 0:
         return []
+    store, found = spark.sparkContext._jsc.sc().statusStore(), []
+    for k in range(first, last):
+        try:
+            s = store.lastStageAttempt(k)
+        except Exception:  # noqa: BLE001  a stage that was never submitted
+            continue
+        found.append({"id": k, "write": s.shuffleWriteBytes(), "records": s.shuffleWriteRecords(), "run_ms": s.executorRunTime(), "map": s.shuffleWriteBytes() > 0})
+    return found
 
 
 def next_stage(spark: SparkSession) -> int:
     try:
         return spark.sparkContext._jsc.sc().dagScheduler().nextStageId()
-    except Exception:  # noqa: BLE001
+    except Exception:  # noqa: BLE001  not a classic session
         return -1
 
 
-def shipped_rows(oriented: DataFrame, plan: TrianglePlan, r: int) -> int:
-    """Exact, without making the copies."""
-    from wedgeworks.functions.algebra import LexSchedule
-    from wedgeworks.plans.rounds import replicate
+def class_sizes(oriented: DataFrame, plan: TrianglePlan) -> DataFrame:
+    """(ci, cj, n) of the edges, counted once for all rounds."""
+    return cut(colored(oriented, plan).groupBy("ci", "cj").agg(F.count("*").alias("n")))
+
 
+def shipped_rows(classes: DataFrame, plan: TrianglePlan, r: int) -> int:
+    """What a round ships, exactly, from the sizes of the classes."""
+    keys = subproblem_keys(plan, r)
     if isinstance(plan.schedule, LexSchedule):
-        return replicate(oriented, plan, r).count()
-    return colored(oriented, plan).agg(F.coalesce(F.sum(F.size(subproblem_keys(plan, r))), F.lit(0)).alias("n")).first()["n"]
+        keys = F.filter(keys, lambda sp: in_lex_round(sp, plan, r))
+    return classes.agg(F.coalesce(F.sum(F.col("n") * F.size(keys)), F.lit(0)).alias("n")).first()["n"]
 
 
 def run_rounds(oriented: DataFrame, plan: TrianglePlan, sink: str, start: int = 0, budget: float | None = None, solver: str = "sql") -> RunReport:
@@ -90,7 +95,8 @@ def run_rounds(oriented: DataFrame, plan: TrianglePlan, sink: str, start: int =
     """
     spark = oriented.sparkSession
     plan.check_space()
-    report = RunReport()
+    report, sizes = RunReport(), None
+    counts = algebra.in_rounds(plan.rho, plan.rounds) if plan.method == "mrcp" and isinstance(plan.schedule, algebra.ModSchedule) else None
     for r in range(start, plan.rounds):
         line = f"{sink}/_report/round={r}"
         if exists(spark, f"{line}/_SUCCESS"):
@@ -100,6 +106,7 @@ def run_rounds(oriented: DataFrame, plan: TrianglePlan, sink: str, start: int =
         if budget is not None and report.seconds >= budget:
             report.stopped = f"before round {r}"
             return report
+        sizes = class_sizes(oriented, plan) if sizes is None else sizes
         first, began = next_stage(spark), time.time()
         path = f"{sink}/round={r}"
         ordered(solve_round(oriented, plan, r, solver), "ttype").write.mode("overwrite").parquet(path)
@@ -107,8 +114,8 @@ def run_rounds(oriented: DataFrame, plan: TrianglePlan, sink: str, start: int =
         stages = stages_since(spark, first) if first >= 0 else []
         row = RoundRow(
             r,
-            len(plan.keys(r)),
-            shipped_rows(oriented, plan, r),
+            counts[r] if counts else len(plan.keys(r)),
+            shipped_rows(sizes, plan, r),
             sum(s["write"] for s in stages) if stages else None,
             spark.read.parquet(path).count(),
             took,
