@@ -46,11 +46,34 @@ def graph(g: str, spark: SparkSession, d: str) -> DataFrame:
 
 
 ALL = "SELECT a, b, c FROM t"
+DIGEST = "SELECT CAST(a % 8 AS BIGINT) AS part, count(*) AS triangles, CAST(sum((a * 1000003 + b * 10007 + c * 101) % 2147483647) AS BIGINT) AS checksum FROM t GROUP BY 1"
 COUNT = "SELECT count(*) AS triangles FROM t"
 
 
+#: Graphs whose triangles are few enough to be listed beside their SQL; of the others all triangles go into a digest.
+LISTED = ("g7", "g8")
+
+
+def digest(found: DataFrame) -> DataFrame:
+    """Eight rows for any number of triangles: how many there are, and a sum that does not depend on their order."""
+    mixed = (F.col("a") * 1000003 + F.col("b") * 10007 + F.col("c") * 101) % 2147483647
+    return found.groupBy((F.col("a") % 8).alias("part")).agg(F.count("*").alias("triangles"), F.sum(mixed).alias("checksum"))
+
+
+def shown(g: str, found: DataFrame) -> DataFrame:
+    return found if g in LISTED else digest(found)
+
+
+def all_of(g: str) -> str:
+    return with_graph(g, ALL if g in LISTED else DIGEST)
+
+
 def triangles(g: str, options: dict, spark: SparkSession, d: str) -> DataFrame:
-    return solve.enumerate_triangles(graph(g, spark, d), **options)
+    return shown(g, solve.enumerate_triangles(graph(g, spark, d), **options))
+
+
+def flagship(spark: SparkSession, d: str) -> DataFrame:
+    return solve.enumerate_triangles(graph("g1", spark, d), rho=RHO, rounds=3)
 
 
 for _name, _g, _options in (
@@ -69,11 +92,11 @@ for _name, _g, _options in (
     ("g3_tri_balanced", "g3", {"rho": RHO, "rounds": 4, "coloring": "balanced"}),
     ("g8_tri_heavy", "g8", {"rho": RHO, "rounds": 3, "heavy": "auto", "m": 25}),
 ):
-    query(_name, with_graph(_g, ALL))(partial(triangles, _g, _options))
+    query(_name, all_of(_g))(partial(triangles, _g, _options))
 
 
 def joined(g: str, spark: SparkSession, d: str) -> DataFrame:
-    return baselines.join_triangles(graph(g, spark, d))
+    return shown(g, baselines.join_triangles(graph(g, spark, d)))
 
 
 def counted(g: str, method: str, spark: SparkSession, d: str) -> DataFrame:
@@ -88,9 +111,9 @@ def stats(g: str, spark: SparkSession, d: str) -> DataFrame:
 STATS = """SELECT count(*) AS vertices, CAST(sum(deg) // 2 AS BIGINT) AS edges, max(deg) AS max_degree, (SELECT count(*) FROM t) AS triangles
   FROM (SELECT v, count(*) AS deg FROM (SELECT src AS v FROM g UNION ALL SELECT dst FROM g) GROUP BY v)"""
 for _g in GRAPHS:
-    query(f"{_g}_tri_tsp", with_graph(_g, ALL))(partial(triangles, _g, {"rho": 5, "method": "tsp"}))
-    query(f"{_g}_tri_vtp", with_graph(_g, ALL))(partial(triangles, _g, {"rho": 5, "method": "vtp"}))
-    query(f"{_g}_tri_join", with_graph(_g, ALL))(partial(joined, _g))
+    query(f"{_g}_tri_tsp", all_of(_g))(partial(triangles, _g, {"rho": 5, "method": "tsp"}))
+    query(f"{_g}_tri_vtp", all_of(_g))(partial(triangles, _g, {"rho": 5, "method": "vtp"}))
+    query(f"{_g}_tri_join", all_of(_g))(partial(joined, _g))
     for _m in algebra.METHODS:
         query(f"{_g}_count_{_m}", with_graph(_g, COUNT))(partial(counted, _g, _m))
     query(f"{_g}_stats", with_graph(_g, STATS))(partial(stats, _g))
@@ -189,7 +212,7 @@ _CLASSES = f"""e AS (SELECT least(x, y) AS ci, greatest(x, y) AS cj FROM (SELECT
 
 
 def with_loads(select: str, g: str = "g1") -> str:
-    return f"WITH g AS ({graphs.SQL[g]}), {_CLASSES} {select}"
+    return f"WITH g AS MATERIALIZED ({graphs.SQL[g]}), {_CLASSES} {select}"
 
 
 def loads_of(spark: SparkSession, d: str, r: int = 5, schedule: str = "mod"):
@@ -213,13 +236,25 @@ _FAN = f"""SELECT CAST(r AS INT) AS round, min(c) AS least, max(c) AS most, sum(
     ON {ROUND.format(r=5)} = w.r AND CASE WHEN k < 0 THEN ci IN (i, j) AND cj IN (i, j) ELSE ci < cj AND ci IN (i, j, k) AND cj IN (i, j, k) END
   GROUP BY w.r, w.ci, w.cj) f JOIN e USING (ci, cj) GROUP BY 1"""
 query("g1_fanout", with_loads(_FAN))(lambda spark, d: (lambda x: measures.mapper_fanout(x[0], x[1]))(loads_of(spark, d)))
-query("g1_fanout_lex")(lambda spark, d: (lambda x: measures.mapper_fanout(x[0], x[1]))(loads_of(spark, d, 5, "lex")))
+query("g1_fanout_lex", with_loads("", "g1").rstrip() + f", x AS (SELECT i, j, k, row_number() OVER (ORDER BY i, j, k) - 1 AS n FROM k), rk AS (SELECT k.i, k.j, k.k, x.n // {_CHUNK} AS r FROM k JOIN x USING (i, j, k)) " + """SELECT CAST(r AS INT) AS round, min(c) AS least, max(c) AS most, sum(c)::BIGINT AS total FROM (
+  SELECT w.r, w.ci, w.cj, count(q.i) AS c FROM (SELECT r, ci, cj FROM (SELECT unnest(range(5)) AS r), s) w LEFT JOIN rk q
+    ON q.r = w.r AND CASE WHEN q.k < 0 THEN ci IN (i, j) AND cj IN (i, j) ELSE ci < cj AND ci IN (i, j, k) AND cj IN (i, j, k) END
+  GROUP BY w.r, w.ci, w.cj) f JOIN e USING (ci, cj) GROUP BY 1""")(lambda spark, d: (lambda x: measures.mapper_fanout(x[0], x[1]))(loads_of(spark, d, 5, "lex")))
 query("g1_second_moment", with_loads("SELECT sum(n * n)::BIGINT AS second_moment, sum(n)::BIGINT AS edges FROM s"))(lambda spark, d: (lambda x: measures.class_second_moment(x[0], x[1]))(loads_of(spark, d)))
 query("g1_classes", with_loads("SELECT ci, cj, n FROM s"))(lambda spark, d: (lambda x: measures.classes(x[0], x[1]))(loads_of(spark, d)))
-query("g1_work")(lambda spark, d: (lambda x: measures.work(x[0], x[1]))(loads_of(spark, d)))
+_HIT = "CASE WHEN k < 0 THEN ci IN (i, j) AND cj IN (i, j) ELSE ci < cj AND ci IN (i, j, k) AND cj IN (i, j, k) END"
+_WORK = f"""SELECT (SELECT round(sum(pow(n, 1.5)), 3) FROM l) AS work, CAST(sum(c * (c - 1) // 2) AS BIGINT) AS wedges FROM (
+  SELECT i, j, k, lo, count(*) AS c FROM k JOIN (SELECT least(x, y) AS ci, greatest(x, y) AS cj, lo FROM (SELECT {POLY.sql('src')} AS x, {POLY.sql('dst')} AS y,
+    CASE WHEN (a.deg, src) < (b.deg, dst) THEN src ELSE dst END AS lo FROM g JOIN dg a ON a.v = src JOIN dg b ON b.v = dst)) ON {_HIT} GROUP BY i, j, k, lo)"""
+query("g1_work", with_loads("").rstrip() + ", dg AS (SELECT v, count(*) AS deg FROM (SELECT src AS v FROM g UNION ALL SELECT dst FROM g) GROUP BY v) " + _WORK)(lambda spark, d: (lambda x: measures.work(x[0], x[1]))(loads_of(spark, d)))
 
 
-@query("g1_triangle_ceiling")
+@query(
+    "g1_triangle_ceiling",
+    f"""WITH g AS MATERIALIZED ({graphs.SQL['g1']}), t AS MATERIALIZED ({graphs.TRIANGLES}), {_CLASSES}, o AS (SELECT CASE WHEN ttype = 3 THEN x ELSE least(x, y) END AS i, CASE WHEN ttype = 3 THEN y ELSE greatest(x, y) END AS j,
+  CASE WHEN ttype = 3 THEN z ELSE -1 END AS k, count(*) AS triangles FROM ({OWNED}) GROUP BY ALL)
+  SELECT {_INTS}, n, coalesce(triangles, 0) AS triangles, round(coalesce(triangles, 0) / pow(n, 1.5), 9) AS share FROM l LEFT JOIN o USING (i, j, k)""",
+)
 def _(spark: SparkSession, d: str) -> DataFrame:
     ready, plan, loads = loads_of(spark, d)
     return measures.triangle_ceiling(solve.all_rounds(ready, plan), loads, plan)
@@ -227,7 +262,7 @@ def _(spark: SparkSession, d: str) -> DataFrame:
 
 @query(
     "g3_load_breakdown",
-    f"""WITH g AS ({graphs.SQL['g3']}), d AS (SELECT v, count(*) AS deg FROM (SELECT src AS v FROM g UNION ALL SELECT dst FROM g) GROUP BY v),
+    f"""WITH g AS MATERIALIZED ({graphs.SQL['g3']}), d AS (SELECT v, count(*) AS deg FROM (SELECT src AS v FROM g UNION ALL SELECT dst FROM g) GROUP BY v),
   x AS (SELECT {POLY.sql('src')} AS p, {POLY.sql('dst')} AS q, CAST(a.deg > m.m AS INT) + CAST(b.deg > m.m AS INT) AS high FROM g JOIN d a ON a.v = src JOIN d b ON b.v = dst, (SELECT sqrt(count(*)) AS m FROM g) m)
   SELECT least(p, q) AS ci, greatest(p, q) AS cj, count(*) FILTER (high = 0) AS low_low, count(*) FILTER (high = 1) AS mixed, count(*) FILTER (high = 2) AS high_high FROM x GROUP BY 1, 2""",
 )
@@ -236,16 +271,37 @@ def _(spark: SparkSession, d: str) -> DataFrame:
     return measures.load_breakdown(cut(orient(edges)), some_plan(spark, 4, "mod", edges))
 
 
-@query("g3_load_breakdown_balanced")
+#: High vertices of G3, most edges first, each to the colour that has the least so far: step by step, as a list of loads.
+_BALANCED = f"""WITH RECURSIVE g AS MATERIALIZED ({graphs.SQL['g3']}), d AS MATERIALIZED (SELECT v, count(*) AS deg FROM (SELECT src AS v FROM g UNION ALL SELECT dst FROM g) GROUP BY v),
+  h AS MATERIALIZED (SELECT v, deg, row_number() OVER (ORDER BY deg DESC, v) AS n FROM d WHERE deg > (SELECT sqrt(count(*)) FROM g)),
+  w AS (SELECT CAST(0 AS BIGINT) AS n, CAST(-1 AS BIGINT) AS v, CAST(-1 AS BIGINT) AS colour, [CAST(0 AS BIGINT) FOR x IN range({RHO})] AS loads
+    UNION ALL SELECT h.n, h.v, CAST(list_position(loads, list_min(loads)) - 1 AS BIGINT), [CASE WHEN x = list_position(loads, list_min(loads)) THEN loads[x] + h.deg ELSE loads[x] END FOR x IN range(1, {RHO + 1})] FROM w JOIN h ON h.n = w.n + 1),
+  c AS MATERIALIZED (SELECT d.v, d.deg, CASE WHEN w.v IS NULL THEN {{rest}} ELSE w.colour END AS colour FROM d LEFT JOIN w ON w.v = d.v),
+  x AS (SELECT a.colour AS p, b.colour AS q, CAST(a.deg > m.m AS INT) + CAST(b.deg > m.m AS INT) AS high FROM g JOIN c a ON a.v = src JOIN c b ON b.v = dst, (SELECT sqrt(count(*)) AS m FROM g) m)"""
+
+
+def balanced_sql(edges: int, seed: int, select: str) -> str:
+    """SQL over the classes that a balanced colouring of G3 makes; its other vertices take a polynomial, as in log_wise()."""
+    from wedgeworks.functions.coloring import log_wise
+
+    return _BALANCED.format(rest=log_wise(RHO, edges, seed).sql("d.v")) + " " + select
+
+
+@query("g3_load_breakdown_balanced", balanced_sql(159_640, SEED, "SELECT CAST(least(p, q) AS INT) AS ci, CAST(greatest(p, q) AS INT) AS cj, count(*) FILTER (high = 0) AS low_low, count(*) FILTER (high = 1) AS mixed, count(*) FILTER (high = 2) AS high_high FROM x GROUP BY 1, 2"))
 def _(spark: SparkSession, d: str) -> DataFrame:
     edges = graph("g3", spark, d)
     return measures.load_breakdown(cut(orient(edges)), some_plan(spark, 4, "mod", edges, coloring="balanced"))
 
 
-@query("g1_check_exact", "SELECT CAST(0 AS BIGINT) AS extra, CAST(0 AS BIGINT) AS missing")
+@query(
+    "g1_check_exact",
+    with_graph("g1", """SELECT (SELECT count(*) FROM t) AS found, (SELECT count(*) FROM (SELECT DISTINCT a, b, c FROM t)) - (SELECT count(*) FROM t) AS extra,
+  (SELECT count(*) FROM g x JOIN g y ON y.src = x.src AND y.dst > x.dst WHERE EXISTS (SELECT 1 FROM g z WHERE z.src = x.dst AND z.dst = y.dst)) - (SELECT count(*) FROM t) AS missing"""),
+)
 def _(spark: SparkSession, d: str) -> DataFrame:
     edges = graph("g1", spark, d)
-    return measures.check_exact(solve.enumerate_triangles(edges, rho=RHO, rounds=5), baselines.join_triangles(edges))
+    found = solve.enumerate_triangles(edges, rho=RHO, rounds=5)
+    return found.agg(F.count("*").alias("found")).crossJoin(measures.check_exact(found, baselines.join_triangles(edges)))
 
 
 # preparation
@@ -253,12 +309,16 @@ def _(spark: SparkSession, d: str) -> DataFrame:
 query("g4_simplify", f"SELECT DISTINCT least(a, b) AS src, greatest(a, b) AS dst FROM ({HANDOVER_RAW_SQL}) WHERE a <> b")(lambda spark, d: simplify(graphs.handover_raw(spark, d)))
 query("g4_raw", f"SELECT count(*) AS pairs, count(*) FILTER (a = b) AS loops FROM ({HANDOVER_RAW_SQL})")(lambda spark, d: graphs.handover_raw(spark, d).agg(F.count("*").alias("pairs"), F.sum((F.col("a") == F.col("b")).cast("long")).alias("loops")))
 _DEG = "d AS (SELECT v, count(*) AS deg FROM (SELECT src AS v FROM g UNION ALL SELECT dst FROM g) GROUP BY v)"
-query("g3_degrees", f"WITH g AS ({graphs.SQL['g3']}), {_DEG} SELECT v, deg FROM d")(lambda spark, d: degrees(graph("g3", spark, d)))
-_ORIENTED = f"""WITH g AS ({graphs.SQL['g1']}), {_DEG}, o AS (SELECT src, dst, a.deg AS x, b.deg AS y, (a.deg, src) < (b.deg, dst) AS f FROM g JOIN d a ON a.v = src JOIN d b ON b.v = dst)"""
-query("g1_orient", _ORIENTED + " SELECT CASE WHEN f THEN src ELSE dst END AS lo, CASE WHEN f THEN dst ELSE src END AS hi, CASE WHEN f THEN x ELSE y END AS deg_lo, CASE WHEN f THEN y ELSE x END AS deg_hi FROM o")(lambda spark, d: orient(graph("g1", spark, d)))
+query("g3_degrees", f"WITH g AS MATERIALIZED ({graphs.SQL['g3']}), {_DEG} SELECT v, deg FROM d")(lambda spark, d: degrees(graph("g3", spark, d)))
+_ORIENTED = f"""WITH g AS MATERIALIZED ({graphs.SQL['g1']}), {_DEG}, o AS (SELECT src, dst, a.deg AS x, b.deg AS y, (a.deg, src) < (b.deg, dst) AS f FROM g JOIN d a ON a.v = src JOIN d b ON b.v = dst)"""
+query("g1_orient", _ORIENTED + ", r AS (SELECT CASE WHEN f THEN src ELSE dst END AS lo, CASE WHEN f THEN dst ELSE src END AS hi, CASE WHEN f THEN x ELSE y END AS deg_lo, CASE WHEN f THEN y ELSE x END AS deg_hi FROM o) SELECT deg_lo, count(*) AS edges, CAST(sum((lo * 1000003 + hi * 10007 + deg_hi) % 2147483647) AS BIGINT) AS checksum FROM r GROUP BY deg_lo")(
+    lambda spark, d: orient(graph("g1", spark, d)).groupBy("deg_lo").agg(F.count("*").alias("edges"), F.sum((F.col("lo") * 1000003 + F.col("hi") * 10007 + F.col("deg_hi")) % 2147483647).alias("checksum"))
+)
 query("g1_sample", f"SELECT src, dst FROM ({graphs.SQL['g1']}) ORDER BY {sample_key(SEED)}, src, dst LIMIT 3000")(lambda spark, d: sample_edges(graph("g1", spark, d), 3000, SEED))
-query("g1_validate", "SELECT CAST(0 AS BIGINT) AS nulls, CAST(0 AS BIGINT) AS loops, CAST(0 AS BIGINT) AS reversed, CAST(0 AS BIGINT) AS negative, CAST(0 AS BIGINT) AS repeated")(
-    lambda spark, d: __import__("wedgeworks.schemas", fromlist=["problems"]).problems(graph("g1", spark, d))
+_RAW = f"(SELECT a AS src, b AS dst FROM ({HANDOVER_RAW_SQL}))"
+query("g4_validate_raw", f"""WITH p AS (SELECT src, dst, count(*) AS n FROM {_RAW} GROUP BY src, dst) SELECT count(*) FILTER (src IS NULL OR dst IS NULL) AS nulls, count(*) FILTER (src = dst) AS loops,
+  count(*) FILTER (src > dst) AS reversed, count(*) FILTER (src < 0 OR dst < 0) AS negative, count(*) FILTER (n > 1) AS repeated FROM p""")(
+    lambda spark, d: __import__("wedgeworks.schemas", fromlist=["problems"]).problems(graphs.handover_raw(spark, d).toDF("src", "dst"))
 )
 query("g7_vectors", """WITH u AS (SELECT vec_id, embedding::DOUBLE[] AS x FROM embeddings) SELECT a.vec_id AS src, b.vec_id AS dst FROM u a JOIN u b ON a.vec_id < b.vec_id
   WHERE list_inner_product(a.x, b.x) / sqrt(list_inner_product(a.x, a.x)) / sqrt(list_inner_product(b.x, b.x)) > 0.3""")(lambda spark, d: graphs.similar_vectors(spark, d))
@@ -266,7 +326,7 @@ query("g7_vectors", """WITH u AS (SELECT vec_id, embedding::DOUBLE[] AS x FROM e
 
 # heavy vertices, with m = 25 on G8
 
-_HEAVY = f"WITH g AS ({graphs.SQL['g8']}), t AS ({graphs.TRIANGLES}), {_DEG}, h AS (SELECT v, deg FROM d WHERE deg > sqrt((SELECT count(*) FROM g) * 25.0))"
+_HEAVY = f"WITH g AS MATERIALIZED ({graphs.SQL['g8']}), t AS MATERIALIZED ({graphs.TRIANGLES}), {_DEG}, h AS (SELECT v, deg FROM d WHERE deg > sqrt((SELECT count(*) FROM g) * 25.0))"
 query("g8_heavy_vertices", _HEAVY + " SELECT v, deg FROM h")(lambda spark, d: heavy.heavy_vertices(graph("g8", spark, d), 25))
 query("g8_heavy_triangles", _HEAVY + " SELECT a, b, c FROM t WHERE a IN (SELECT v FROM h) OR b IN (SELECT v FROM h) OR c IN (SELECT v FROM h)")(
     lambda spark, d: (lambda e: heavy.heavy_triangles(e, cut(heavy.heavy_vertices(e, 25)), 2))(graph("g8", spark, d))
@@ -274,7 +334,7 @@ query("g8_heavy_triangles", _HEAVY + " SELECT a, b, c FROM t WHERE a IN (SELECT
 query("g8_remainder", _HEAVY + " SELECT src, dst FROM g WHERE src NOT IN (SELECT v FROM h) AND dst NOT IN (SELECT v FROM h)")(lambda spark, d: (lambda e: heavy.split_heavy(e, heavy.heavy_vertices(e, 25)))(graph("g8", spark, d)))
 
 
-@query("g3_balanced_loads", f"WITH g AS ({graphs.SQL['g3']}), {_DEG} SELECT CAST(sum(deg) AS BIGINT) AS total, count(*) AS vertices FROM d WHERE deg > sqrt((SELECT count(*) FROM g))")
+@query("g3_balanced_loads", f"WITH g AS MATERIALIZED ({graphs.SQL['g3']}), {_DEG} SELECT CAST(sum(deg) AS BIGINT) AS total, count(*) AS vertices FROM d WHERE deg > sqrt((SELECT count(*) FROM g))")
 def _(spark: SparkSession, d: str) -> DataFrame:
     edges = graph("g3", spark, d)
     own = BalancedColoring(RHO, edges.count(), SEED).fit(degrees(edges))
@@ -283,7 +343,7 @@ def _(spark: SparkSession, d: str) -> DataFrame:
 
 # rounds that are run one after the other
 
-@query("g1_run_rounds", with_graph("g1", ALL))
+@query("g1_run_rounds", with_graph("g1", DIGEST))
 def _(spark: SparkSession, d: str) -> DataFrame:
     import uuid
 
@@ -293,10 +353,15 @@ def _(spark: SparkSession, d: str) -> DataFrame:
     edges = graph("g1", spark, d)
     sink = f"{shared_dir(spark)}/rounds-{uuid.uuid4().hex}"
     run_rounds(cut(orient(edges)), plan_triangles(edges, rho=RHO, rounds=3), sink)
-    return read_rounds(spark, sink).select("a", "b", "c")
+    return digest(read_rounds(spark, sink))
 
 
-@query("g1_run_report")
+@query(
+    "g1_run_report",
+    f"""WITH g AS MATERIALIZED ({graphs.SQL['g1']}), t AS MATERIALIZED ({graphs.TRIANGLES}), {_CLASSES}, o AS (SELECT (x + y + z) % 3 AS r, count(*) AS n FROM ({OWNED}) GROUP BY 1)
+  SELECT CAST(r.r AS INT) AS round, (SELECT count(*) FROM k WHERE {ROUND.format(r=3)} = r.r) AS subproblems, (SELECT sum(n)::BIGINT FROM l WHERE {ROUND.format(r=3)} = r.r) AS shuffled_rows, (SELECT n FROM o WHERE o.r = r.r) AS triangles
+  FROM (SELECT unnest(range(3)) AS r) r""",
+)
 def _(spark: SparkSession, d: str) -> DataFrame:
     import uuid
 
@@ -304,10 +369,11 @@ def _(spark: SparkSession, d: str) -> DataFrame:
     from wedgeworks.session import shared_dir
 
     edges = graph("g1", spark, d)
-    return run_rounds(cut(orient(edges)), plan_triangles(edges, rho=RHO, rounds=3), f"{shared_dir(spark)}/rounds-{uuid.uuid4().hex}").frame(spark)
+    report = run_rounds(cut(orient(edges)), plan_triangles(edges, rho=RHO, rounds=3), f"{shared_dir(spark)}/rounds-{uuid.uuid4().hex}")
+    return report.frame(spark).select("round", "subproblems", "shuffled_rows", "triangles")
 
 
-query("g1_noop_job", "SELECT CAST(0 AS BIGINT) AS rows")(lambda spark, d: baselines.noop_job(graph("g1", spark, d), 8))
+query("g1_noop_job", f"SELECT count(*) AS rows FROM ({graphs.SQL['g1']}) WHERE dst < src")(lambda spark, d: baselines.noop_job(graph("g1", spark, d), 8))
 
 
 @query("g7_brute_force", with_graph("g7", ALL))
@@ -328,11 +394,17 @@ def _(spark: SparkSession, d: str) -> DataFrame:
     return spark.createDataFrame([(k, round(costmodel.expected_load(k, 115729, RHO), 9)) for k in ("triple", "pair", "vtp", "inner", "outer")], "kind string, load double")
 
 
-@query("cost_long_vs_short", "SELECT CAST(r AS INT) AS rounds, true AS equal FROM (SELECT unnest([1, 2, 4, 8, 31, 62]) AS r)")
+@query(
+    "cost_long_vs_short",
+    """WITH p AS (SELECT CAST(unnest([1, 2, 4, 8, 31, 62]) AS DOUBLE) AS r, 1.2e9 AS e, 30.0 AS copies, 31 * 30 * 32 / 6.0 AS k),
+  x AS (SELECT r, 5 + 0.1 * 40 + e / (40 * 1e7) AS map, 5 + 0.1 * 80 AS start, copies * e AS whole, e, k FROM p)
+  SELECT CAST(r AS INT) AS rounds, round(r * (map + whole / r * 0.9 / (80 * 1e7) + start + whole / r / (80 * 1e7) + k / r / 80 * pow(whole / k, 1.5) * 1e-9), 3) AS long_form,
+  round((r - 1) * (map + start) + map + whole * 0.9 / (80 * 1e7) + start + whole / (80 * 1e7) + k / 80 * pow(whole / k, 1.5) * 1e-9, 3) AS short_form FROM x""",
+)
 def _(spark: SparkSession, d: str) -> DataFrame:
     p = costmodel.CostParams(disk=1e7, network=1e7, crossing=0.9, start_fixed=5, start_each=0.1)
-    rows = [(r, math.isclose(costmodel.cost_total(40, 80, 1.2e9, 31, r, p), costmodel.cost_total_simplified(40, 80, 1.2e9, 31, r, p))) for r in (1, 2, 4, 8, 31, 62)]
-    return spark.createDataFrame(rows, "rounds int, equal boolean")
+    rows = [(r, round(costmodel.cost_total(40, 80, 1.2e9, 31, r, p), 3), round(costmodel.cost_total_simplified(40, 80, 1.2e9, 31, r, p), 3)) for r in (1, 2, 4, 8, 31, 62)]
+    return spark.createDataFrame(rows, "rounds int, long_form double, short_form double")
 
 
 @query("colour_counts", "SELECT m, CAST(greatest(2, ceil(sqrt(6 * e / m))) AS INT) AS mrcp, CAST(greatest(3, ceil(sqrt(9 * e / m))) AS INT) AS vtp FROM (VALUES (115729.0, 4823.0), (115729.0, 4822.0), (8899.0, 371.0), (100.0, 1000.0)) v(e, m)")
@@ -353,23 +425,40 @@ _TV = "v AS (SELECT v, count(*) AS triangles FROM (SELECT unnest([a, b, c]) AS v
 
 
 def with_uses(g: str, select: str) -> str:
-    return f"WITH g AS ({graphs.SQL[g]}), t AS ({graphs.TRIANGLES}), {_SIDES}, {_DEG}, {_TV} {select}"
+    return f"WITH g AS MATERIALIZED ({graphs.SQL[g]}), t AS MATERIALIZED ({graphs.TRIANGLES}), {_SIDES}, {_DEG}, {_TV} {select}"
 
 
 query("g1_vertex_tri", with_uses("g1", "SELECT v, triangles FROM v"))(lambda spark, d: uses.vertex_triangles(with_triangles("g1", spark, d)[1]))
-query("g1_support", with_uses("g1", "SELECT src, dst, support FROM u"))(lambda spark, d: (lambda e, t: uses.edge_support(t, e))(*with_triangles("g1", spark, d)))
+query("g1_support", with_uses("g1", "SELECT support, count(*) AS edges, CAST(sum((src * 1000003 + dst) % 2147483647) AS BIGINT) AS checksum FROM u GROUP BY support"))(
+    lambda spark, d: (lambda e, t: uses.edge_support(t, e).groupBy("support").agg(F.count("*").alias("edges"), F.sum((F.col("src") * 1000003 + F.col("dst")) % 2147483647).alias("checksum")))(*with_triangles("g1", spark, d))
+)
 query("g5_clustering", with_uses("g5", "SELECT d.v, deg, coalesce(triangles, 0) AS triangles, round(2 * coalesce(triangles, 0) / nullif(deg * (deg - 1), 0), 9) AS coefficient FROM d LEFT JOIN v ON v.v = d.v"))(lambda spark, d: uses.clustering(*with_triangles("g5", spark, d)))
 query("g5_global_clustering", with_uses("g5", "SELECT (SELECT count(*) FROM t) AS triangles, sum(deg * (deg - 1) // 2)::BIGINT AS wedges, round(3 * (SELECT count(*) FROM t) / sum(deg * (deg - 1) // 2), 9) AS coefficient FROM d"))(lambda spark, d: uses.global_clustering(*with_triangles("g5", spark, d)))
 query("g6_top_edges", with_uses("g6", "SELECT src, dst, support FROM u ORDER BY support DESC, src, dst LIMIT 20"))(lambda spark, d: (lambda e, t: uses.top_edges(t, e, 20))(*with_triangles("g6", spark, d)))
 query("g1_top_vertices", with_uses("g1", "SELECT v, triangles FROM v ORDER BY triangles DESC, v LIMIT 20"))(lambda spark, d: uses.top_vertices(with_triangles("g1", spark, d)[1], 20))
 query("g1_triangle_free", with_uses("g1", "SELECT v FROM d WHERE v NOT IN (SELECT v FROM v)"))(lambda spark, d: (lambda e, t: degrees(e).join(uses.vertex_triangles(t), "v", "left_anti").select("v"))(*with_triangles("g1", spark, d)))
-query("g6_truss_k4")(lambda spark, d: uses.k_truss(*with_triangles("g6", spark, d), 4))
-query("g7_truss_decomposition")(lambda spark, d: uses.truss_decomposition(*with_triangles("g7", spark, d)))
+
+
+def peeled_sql(rounds: int, least: int) -> str:
+    """Edges in at least so many triangles of what the round before left."""
+    sql, prior = "", "g"
+    for r in range(rounds):
+        sql += f""", t{r} AS MATERIALIZED (SELECT x.src AS a, x.dst AS b, y.dst AS c FROM {prior} x JOIN {prior} y ON x.dst = y.src JOIN {prior} z ON z.src = x.src AND z.dst = y.dst),
+  e{r} AS MATERIALIZED (SELECT src, dst FROM (SELECT a AS src, b AS dst FROM t{r} UNION ALL SELECT a, c FROM t{r} UNION ALL SELECT b, c FROM t{r}) GROUP BY src, dst HAVING count(*) >= {least})"""
+        prior = f"e{r}"
+    return f"WITH g AS MATERIALIZED ({graphs.SQL['g6']}){sql} SELECT src, dst FROM {prior}"
+
+
+query("g6_truss_k80", peeled_sql(4, 78))(lambda spark, d: uses.k_truss(*with_triangles("g6", spark, d), 80))
+# in G7 equal texts are cliques, so what each edge and vertex gets follows from the clique's size
+_CLIQUES = f"WITH g AS MATERIALIZED ({graphs.SQL['g7']}), q AS (SELECT text, count(*) AS n FROM documents GROUP BY text), s AS (SELECT doc_id, n FROM documents JOIN q USING (text))"
+query("g7_truss_decomposition", _CLIQUES + " SELECT src, dst, CAST(n AS INT) AS k FROM g JOIN s ON s.doc_id = src")(lambda spark, d: uses.truss_decomposition(*with_triangles("g7", spark, d)))
 query("g7_components", with_uses("g7", """SELECT u.src, u.dst, p.x AS part_src, p.y AS part_dst FROM u JOIN (SELECT text, min(doc_id) AS x FROM documents GROUP BY text) w ON true
   JOIN documents e ON e.doc_id = u.src AND e.text = w.text JOIN (SELECT text, list_sort(list(doc_id))[1] AS x, list_sort(list(doc_id))[2] AS y FROM documents GROUP BY text) p ON p.text = w.text WHERE support > 0"""))(
     lambda spark, d: uses.triangle_components(with_triangles("g7", spark, d)[1]).select("src", "dst", F.col("part.src").alias("part_src"), F.col("part.dst").alias("part_dst"))
 )
-query("g7_features")(lambda spark, d: uses.vertex_features(*with_triangles("g7", spark, d)).join(table(spark, d, "labels"), F.col("v") == F.col("doc_id"), "left").drop("doc_id"))
+query("g7_features", _CLIQUES + """ SELECT s.doc_id AS v, n - 1 AS deg, (n - 1) * (n - 2) // 2 AS triangles, CASE WHEN n > 2 THEN 1.0::DOUBLE END AS coefficient, n - 2 AS support_max, CAST(n > 2 AS BIGINT) AS parts, quality, toxic
+  FROM s LEFT JOIN labels USING (doc_id) WHERE n > 1""")(lambda spark, d: uses.vertex_features(*with_triangles("g7", spark, d)).join(table(spark, d, "labels"), F.col("v") == F.col("doc_id"), "left").drop("doc_id"))
 query("g4_users", with_uses("g4", "SELECT v, deg, coalesce(triangles, 0) AS triangles, coalesce(n, 0) AS events FROM d LEFT JOIN v USING (v) LEFT JOIN (SELECT user_id AS v, count(*) AS n FROM events GROUP BY user_id) USING (v)"))(
     lambda spark, d: (lambda e, t: degrees(e).join(uses.vertex_triangles(t), "v", "left").join(table(spark, d, "events").groupBy(F.col("user_id").alias("v")).agg(F.count("*").alias("n")), "v", "left").select("v", "deg", F.coalesce("triangles", F.lit(0)).alias("triangles"), F.coalesce("n", F.lit(0)).alias("events")))(*with_triangles("g4", spark, d))
 )
@@ -397,7 +486,7 @@ def _(spark: SparkSession, d: str) -> DataFrame:
     return fresh.select("event_id", F.last("before_run", ignorenulls=True).over(w.rowsBetween(Window.unboundedPreceding, 0)).alias("previous"))
 
 
-_D1 = f"WITH g AS ({graphs.SQL['g1']}), {_DEG}"
+_D1 = f"WITH g AS MATERIALIZED ({graphs.SQL['g1']}), {_DEG}"
 
 
 def g1_degrees(spark: SparkSession, d: str) -> DataFrame:
@@ -447,7 +536,9 @@ query("str_simplify", f"SELECT DISTINCT least(a, b) AS src, greatest(a, b) AS ds
 query("str_tumbling", f"SELECT time_bucket(INTERVAL 1 DAY, ts) AS start, count(*) AS edges, count(*) FILTER (a = b) AS loops FROM ({_EDGE}) GROUP BY 1 HAVING time_bucket(INTERVAL 1 DAY, max(ts)) + INTERVAL 1 DAY <= {_END}")(lambda spark, d: streams.run_to_table(streams.edge_windows(event_edges(spark, d), "1 day")))
 query("str_sliding", f"""SELECT start, count(*) AS edges, count(*) FILTER (a = b) AS loops FROM (SELECT unnest([time_bucket(INTERVAL 12 HOUR, ts), time_bucket(INTERVAL 12 HOUR, ts) - INTERVAL 12 HOUR]) AS start, a, b FROM ({_EDGE}))
   GROUP BY 1 HAVING start + INTERVAL 1 DAY <= {_END}""")(lambda spark, d: streams.run_to_table(streams.edge_windows(event_edges(spark, d), "1 day", "12 hours")))
-query("str_sessions")(lambda spark, d: streams.run_to_table(streams.sessions(streams.event_stream(spark, d))))
+query("str_sessions", f"""WITH x AS (SELECT user_id, ts, CASE WHEN ts - lag(ts) OVER w < INTERVAL 6 HOUR THEN 0 ELSE 1 END AS first FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts)),
+  y AS (SELECT user_id, ts, sum(first) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS n FROM x)
+  SELECT user_id, min(ts) AS start, count(*) AS events FROM y GROUP BY user_id, n HAVING max(ts) + INTERVAL 6 HOUR <= {_END}""")(lambda spark, d: streams.run_to_table(streams.sessions(streams.event_stream(spark, d))))
 query("str_window_triangles", f"""WITH e AS (SELECT DISTINCT time_bucket(INTERVAL 1 DAY, ts) AS start, least(a, b) AS src, greatest(a, b) AS dst FROM ({_EDGE}) WHERE a <> b AND time_bucket(INTERVAL 1 DAY, ts) + INTERVAL 1 DAY <= {_END})
   SELECT x.start, x.src AS a, x.dst AS b, y.dst AS c FROM e x JOIN e y ON y.start = x.start AND y.src = x.dst JOIN e z ON z.start = x.start AND z.src = x.src AND z.dst = y.dst""")(lambda spark, d: streams.window_triangles(event_edges(spark, d), "1 day"))
 
@@ -465,3 +556,7 @@ def _(spark: SparkSession, d: str) -> DataFrame:
 
 query("str_successors", "SELECT event_type, user_id AS a, b FROM (SELECT event_type, user_id, lead(user_id) OVER (PARTITION BY event_type ORDER BY ts, event_id) AS b FROM events) WHERE b IS NOT NULL")(lambda spark, d: streams.run_to_table(streams.successors(streams.event_stream(spark, d))))
 query("str_interval_join", ORACLES["rel_range_join"])(lambda spark, d: streams.run_to_table(streams.interval_pairs(streams.event_stream(spark, d))))
+
+#: Cheap queries first, so that a run that is broken off has seen the most of them.
+_DEAR = ("_tri_", "_count_", "_stats", "run_", "check_", "truss", "str_")
+QUERIES = dict(sorted(QUERIES.items(), key=lambda item: any(x in item[0] for x in _DEAR)))
