@@ -28,7 +28,7 @@ def test_forward_sums_all_segmentations():
             total = 0.0
             for cut in all_cuts(text):
                 ids = [pieces.get(c, 0 if len(c) == 1 else None) for c in cut]
-                if all(i is not None and len(c) <= langid.LONGEST_PIECE for i, c in zip(ids, cut)):
+                if all(i is not None for i, c in zip(ids, cut)):
                     total += np.prod(p[k, ids])
             assert np.isclose(np.exp(row[k]), total)
         assert np.allclose(langid.log_forward(text, pieces, np.log(p)), row)

@@ -115,3 +115,32 @@ def test_anchors_beyond_the_range_of_places(monkeypatch, words):
         found.append([every[begin + k] for k in range(size - kind.length + 1)])
     assert [len(set(f)) > 1 for f in found] == [True, True]
     assert found[0] == found[1]
+
+
+def test_lengths_of_many_spans(spark):
+    r = random.Random(12)
+    shared = "".join(r.choice("abcdefgh ") for _ in range(1500))
+    rows = [(1, shared), (2, "x" + shared + "y"), (3, shared[100:600])]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    for length in (287, 320, 700):
+        got = suffix_dedup.digests(df, length).collect()
+        assert sorted(map(str, map(tuple, got))) == sorted(map(str, slow_bytes(rows, length)))
+    with pytest.raises(ValueError):
+        passages.Kind(False, 70_000, 32)
+
+
+def test_anchors_do_not_depend_on_where_a_span_is():
+    """In texts beyond 16,777,216 units too, whose keys are looked at in stretches."""
+    r = np.random.default_rng(4)
+    hashes = r.integers(0, 1 << 63, 5_000, dtype=np.uint64)
+    hashes[1000:1400] = hashes[3000:3400]
+    slow = np.array([i + int(np.argmin(hashes[i : i + 40] >> np.uint64(24))) for i in range(len(hashes) - 39)])
+    for most in (50, 97, 1000, 1 << 24):
+        assert (passages.least_grams(hashes, 40, most) == slow).all()
+    kind = passages.Kind(False, 200, 32)
+    span = bytes(r.integers(97, 122, 400, dtype=np.uint8))
+    far = bytes(r.integers(97, 122, (1 << 24) + 5_000, dtype=np.uint8)) + span
+    alone = {(int(h), int(c)) for _, _, _, h, c in zip(*passages.pieces_of(passages.units([span], kind), kind))}
+    text, first, spans, h, c = passages.pieces_of(passages.units([far], kind), kind)
+    late = {(int(x), int(y)) for x, y, f in zip(h, c, first) if f >= len(far) - 400}
+    assert len(late & alone) >= len(alone) - 1

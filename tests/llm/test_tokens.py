@@ -93,3 +93,17 @@ def test_packing_rows(spark):
     least = max(-(-got.length.sum() // 2048), (got.length > 1024).sum())
     assert got.sequence_id.nunique() <= least * 1.02 + 1
     assert packing.best_fit(df.limit(0), PATH).count() == 0
+
+
+def test_very_long_texts(spark):
+    """Texts of millions of characters, white space among them, have the ids of the library."""
+    texts = [" " * 1_000_000, "a\n" + "\n" * 1_000_000 + "b", "word " * 400_000, "x" * 3000 + "\t \n" * 40_000 + "end"]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    t = Tokenizer.from_file(PATH)
+    got = packing.pieces(df, PATH).toPandas()
+    for i, text in enumerate(texts):
+        ids = [*t.encode(text, add_special_tokens=False).ids, 0]
+        own = got[got.doc_id == i].sort_values("piece")
+        assert own.length.sum() == len(ids)
+        for p in own.itertuples():
+            assert p.ids_crc32 == zlib.crc32(np.array(ids[p.start : p.start + p.length], "<u4").tobytes())

@@ -44,3 +44,15 @@ def test_odd_rows(spark):
     assert warc.round_trip(df.limit(0)).count() == 0
     least = {x.page_id: x.record_type for x in warc.round_trip(df, least=2).collect()}
     assert least[3] == "response" and least[5] == "revisit"
+
+
+def test_ranges_fetch_little_more_than_they_own():
+    r = random.Random(7)
+    raw = b"".join(warc.record(i, 0, "u", bytes(r.getrandbits(8) for _ in range(r.choice([100, 2000, 90_000]))), None) for i in range(700))
+    split, found, fetched = 4 << 20, 0, 0
+    for begin in range(0, len(raw), split):
+        source = warc.Source(pa.BufferReader(raw), len(raw))
+        found += sum(1 for _ in warc.records_in(source, begin, min(begin + split, len(raw))))
+        fetched += source.fetched
+    ranges = -(-len(raw) // split)
+    assert found == 700 and len(raw) > 15 << 20 and fetched <= 1.1 * len(raw) + ranges * warc.BLOCK

@@ -34,8 +34,7 @@ TRAIN_DOCS = 1_000
 ROUNDS = 4
 #: Added to each expected count; also what a character outside the vocabulary gets.
 SMOOTH = 0.05
-LONGEST_PIECE = 8
-#: Longer words take the pass in logarithms, one by one.
+#: Longer words take the pass in logarithms, one by one; in training they are cut into words of so many letters.
 LONG_WORD = 40
 BEGIN = "▁"
 WORD = regex.compile(r"\p{L}+")
@@ -49,7 +48,7 @@ def vocabulary(path: str) -> dict[str, int]:
     for i in range(model.get_piece_size()):
         piece = model.id_to_piece(i)
         letters = piece.removeprefix(BEGIN)
-        if (piece == BEGIN or letters.isalpha() and letters == letters.lower()) and len(piece) <= LONGEST_PIECE:
+        if piece == BEGIN or letters.isalpha() and letters == letters.lower():
             found[piece] = len(found) + 1
     return found
 
@@ -114,9 +113,9 @@ def path_sums(arcs: Arcs, p: np.ndarray, back: bool = False) -> np.ndarray:
 def log_forward(text: str, pieces: dict[str, int], log_p: np.ndarray) -> np.ndarray:
     """Logarithm of a word's sum, for all languages, safe at any length."""
     sums = np.full((len(text) + 1, log_p.shape[0]), -np.inf)
-    sums[0] = 0
+    sums[0], longest = 0, max(map(len, pieces), default=1)
     for j in range(1, len(text) + 1):
-        for i in range(max(0, j - LONGEST_PIECE), j):
+        for i in range(max(0, j - longest), j):
             p = pieces.get(text[i:j], 0 if i == j - 1 else None)
             if p is not None:
                 sums[j] = np.logaddexp(sums[j], sums[i] + log_p[:, p])
@@ -157,9 +156,10 @@ class Model:
         if some:
             self.matcher = self.matcher or Matcher(self.pieces)
             arcs = self.matcher.arcs(some)
-            found[short] = np.log(path_sums(arcs, np.exp(self.log_p).T.copy())[arcs.last])
+            with np.errstate(divide="ignore"):
+                found[short] = np.log(path_sums(arcs, np.exp(self.log_p).T.copy())[arcs.last])
         for i, w in enumerate(words):
-            if len(w) > LONG_WORD:
+            if len(w) > LONG_WORD or not np.isfinite(found[i]).all():  # also sums that are too small for a float
                 found[i] = log_forward(BEGIN + w, self.pieces, self.log_p)
         return found
 
@@ -203,12 +203,12 @@ class Model:
 def fit(labelled: DataFrame, path: str, train_docs: int = TRAIN_DOCS) -> Model:
     """Fit on at most ``train_docs`` rows of (doc_id, text, lang) that have a lang and a text."""
     rows = labelled.where("lang is not null and text is not null")
-    chosen = rows.select("doc_id").orderBy(F.xxhash64("doc_id"), "doc_id").limit(train_docs).distinct()
-    sample = rows.join(F.broadcast(chosen), "doc_id", "left_semi")
-    words = sample.select("lang", F.explode(F.regexp_extract_all(F.lower("text"), F.lit(r"\p{L}+"), F.lit(0))).alias("word"))
+    keyed = rows.select("lang", "text", F.xxhash64("doc_id", "text", "lang").alias("row"), F.xxhash64("doc_id").alias("order"), "doc_id")
+    chosen = keyed.select("order", "doc_id", "row").distinct().orderBy("order", "doc_id", "row").limit(train_docs)
+    sample = keyed.join(F.broadcast(chosen.select("row")), "row", "left_semi").dropDuplicates(["row"])
+    words = sample.select("lang", F.explode(F.regexp_extract_all(F.lower("text"), F.lit(rf"\p{{L}}{{1,{LONG_WORD}}}"), F.lit(0))).alias("word"))
     counts = words.groupBy("lang", "word").count().orderBy("lang", "word").toPandas()
     pieces = vocabulary(path)
-    counts = counts[counts.word.str.len() <= LONG_WORD]
     langs = sorted(counts.lang.unique())
     matcher = Matcher(pieces)
     tables = [fit_pieces(matcher.arcs([BEGIN + w for w in g.word]), g["count"].to_numpy(float), len(pieces) + 1) for _, g in counts.groupby("lang")]

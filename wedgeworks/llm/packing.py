@@ -11,6 +11,7 @@ gaps, which costs one partly filled sequence or so in each slot.  Sequence ids h
 
 from __future__ import annotations
 
+import re
 import zlib
 from collections.abc import Iterator
 from functools import lru_cache
@@ -22,8 +23,9 @@ import tiktoken
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from wedgeworks.llm import bpe
 from wedgeworks.llm.bpe import PairIndexEncoder
-from wedgeworks.llm.common import cut
+from wedgeworks.llm.common import cut, parallelism
 
 SLOT_ROWS = 16_384
 OPEN_BINS = 8_192
@@ -77,6 +79,20 @@ def encoder_of(path: str) -> tiktoken.Encoding:
     return tiktoken.Encoding("from-file", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens=special)
 
 
+#: A run of white space that the fast engine's patterns cannot take; such texts go through op3's own encoder.
+LONG_SPACES = re.compile(r"\s{10000}")
+
+
+def ids_of(texts: list[str], path: str) -> Iterator[bytes]:
+    """Ids of each text as little-endian unsigned 32-bit numbers."""
+    encoder = encoder_of(path)
+    for text in texts:
+        if LONG_SPACES.search(text):
+            yield next(bpe.encoded([text], path))[1]
+        else:
+            yield encoder.encode_to_numpy(text, allowed_special="all").astype("<u4").tobytes()
+
+
 def cut_points(n: int, capacity: int) -> list[int]:
     """Starts of the pieces of n tokens: only a document beyond the capacity is cut, its first piece may be shorter."""
     return [0, *range(n % capacity or capacity, n, capacity)] if n > capacity else [0]
@@ -89,12 +105,12 @@ def pieces(docs: DataFrame, path: str, capacity: int = 2048, end_id: int = 0) ->
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        encoder, end = encoder_of(path), np.array([end_id], "<u4").tobytes()
+        end = np.array([end_id], "<u4").tobytes()
         for batch in batches:
             texts = [t or "" for t in batch.column(2).to_pylist()]
             row, piece, start, length, crc = [], [], [], [], []
-            for i, text in enumerate(texts):
-                ids = encoder.encode_to_numpy(text, allowed_special="all").astype("<u4").tobytes() + end
+            for i, ids in enumerate(ids_of(texts, path)):
+                ids += end
                 n = len(ids) // 4
                 starts = cut_points(n, capacity)
                 for k, (a, b) in enumerate(zip(starts, [*starts[1:], n])):
@@ -136,7 +152,8 @@ def pack(tokenised: DataFrame, capacity: int = 2048, slot_rows: int = SLOT_ROWS,
                 offsets.append(offset)
             yield pa.RecordBatch.from_arrays([*(batch.column(n) for n in names), pa.array(numbers, pa.int64()), pa.array(offsets, pa.int64())], [*names, "sequence_id", "offset"])
 
-    given = dealt.repartition(slots, "slot").sortWithinPartitions("slot", F.desc("length"), "order", "doc_id", "copy", "piece")
+    # many slots share a partition: run() takes them one after the other
+    given = dealt.repartition(min(slots, 4 * parallelism(dealt.sparkSession)), "slot").sortWithinPartitions("slot", F.desc("length"), "order", "doc_id", "copy", "piece")
     return given.mapInArrow(run, "doc_id long, copy long, piece int, start long, length long, ids_crc32 long, sequence_id long, offset long")
 
 

@@ -12,8 +12,8 @@ spans with one anchor are a piece; a corpus has about ``(length - q) / 2`` times
    counted by two independent 64-bit hashes, with partial aggregation.
 
 Documents are known by ``did`` (doc_id, null ones last) and a tag of their text in ``pos``, which also holds a
-piece's first span and number of spans.  Rows that repeat entirely share all marks.  A text of more than 16 MB is hashed in one row of its own; a
-place is found by its last 24 bits and the span that it lies in, so its anchors too depend on content alone.
+piece's first span and number of spans.  Rows that repeat entirely share all marks.  Very long texts are looked at in
+overlapping stretches, so their anchors too depend on content alone.
 """
 
 from __future__ import annotations
@@ -38,6 +38,11 @@ LAST_ID = (1 << 63) - 1
 SECOND = Powers(np.uint64(0xD6E8FEB86659FD93))
 MOST = np.uint64((1 << 64) - 1)
 PLACE = np.uint64((1 << 24) - 1)
+#: Bits of a piece's number of spans; 32 are left for its first span, which is more than a text can have.
+SPANS = 16
+MOST_SPANS = (1 << SPANS) - 1
+#: Rows without doc_id are last, and told apart by so many bits of their texts' hash.
+NO_ID = 1 << 40
 
 
 @dataclass(frozen=True)
@@ -48,6 +53,10 @@ class Kind:
     length: int
     gram: int
 
+    def __post_init__(self):
+        if not 0 < self.gram <= self.length or self.grams > MOST_SPANS:
+            raise ValueError(f"a span of {self.length} units with anchors of {self.gram} cannot be kept in {SPANS} bits")
+
     @property
     def grams(self) -> int:
         return self.length - self.gram + 1
@@ -87,6 +96,19 @@ def least_places(keys: np.ndarray, width: int) -> np.ndarray:
     return np.minimum(behind[:n], ahead[width - 1 : width - 1 + n])
 
 
+def least_grams(hashes: np.ndarray, width: int, most: int | None = None) -> np.ndarray:
+    """Where the least of each ``width`` successive hashes is (the first of several, by their upper bits).
+
+    A key holds a hash and its place in a stretch of ``most`` keys, as many as places have bits; stretches overlap, so that each window lies in one.
+    """
+    n, step = len(hashes) - width + 1, (most or int(PLACE)) - width
+    found = [np.zeros(0, np.int64)]
+    for begin in range(0, n, step):
+        own = hashes[begin : begin + step + width - 1] & ~PLACE
+        found.append((least_places(own | np.arange(len(own), dtype=np.uint64), width) & PLACE).astype(np.int64) + begin)
+    return np.concatenate(found)
+
+
 def pieces_of(u: Units, kind: Kind) -> tuple[np.ndarray, ...]:
     """Pieces of the texts: index of the text, first span (in the text), number of spans, anchor hash, content hash."""
     n = len(u.values)
@@ -95,13 +117,13 @@ def pieces_of(u: Units, kind: Kind) -> tuple[np.ndarray, ...]:
         return none
     at = np.arange(n - kind.gram + 1)
     hashes = span_hashes(u.values, at, at + kind.gram)
-    places = least_places((hashes & ~PLACE) | (at.astype(np.uint64) & PLACE), kind.grams) & PLACE
+    places = least_grams(hashes, kind.grams)
     counts = np.maximum(u.ends - u.begins - kind.length + 1, 0)
     text = np.repeat(np.arange(len(counts)), counts)
     if not len(text):
         return none
     start = np.arange(len(text)) - np.repeat(np.cumsum(counts) - counts, counts) + u.begins[text]
-    anchor = start + (places[start].astype(np.int64) - start & int(PLACE))
+    anchor = places[start]
     new = np.flatnonzero(np.r_[True, (anchor[1:] != anchor[:-1]) | (text[1:] != text[:-1])])
     spans = np.diff(np.r_[new, len(text)])
     first = start[new]
@@ -112,7 +134,8 @@ def keyed(docs: DataFrame, others: list[str] | None = None) -> DataFrame:
     """doc_id, did, tag, text of every row; ``others`` are carried along in the struct ``rest``."""
     text = F.coalesce("text", F.lit(""))
     rest = [F.struct(*others).alias("rest")] if others else []
-    did = F.coalesce(F.col("doc_id").cast("long"), F.lit(LAST_ID)).alias("did")
+    none = F.lit(LAST_ID) - F.pmod(F.xxhash64(text, F.lit(2)), F.lit(NO_ID))
+    did = F.coalesce(F.col("doc_id").cast("long"), none).alias("did")
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), did, F.pmod(F.xxhash64(text), F.lit(TAGS)).alias("tag"), text.alias("text"), *rest)
 
 
@@ -132,7 +155,7 @@ def pieces(docs: DataFrame, kind: Kind) -> DataFrame:
                 texts = [t.encode() for t in batch.column("text").slice(a, b - a).to_pylist()]
                 text, first, spans, h, ch = pieces_of(units(texts, kind), kind)
                 own = text + a
-                yield pa.RecordBatch.from_arrays(longs(h, ch, did[own], tag[own] << 48 | first << 8 | spans), names)
+                yield pa.RecordBatch.from_arrays(longs(h, ch, did[own], tag[own] << 48 | first << SPANS | spans), names)
 
     return docs.select("did", "tag", "text").mapInArrow(run, "h long, ch long, did long, pos long")
 
@@ -196,8 +219,8 @@ def extract(joined: DataFrame, kind: Kind) -> DataFrame:
                 for w in wanted:
                     pos = w["pos"]
                     if pos >> 48 == tag:
-                        a = pos >> 8 & (1 << 40) - 1
-                        b = a + (pos & 255) + kind.length - 1
+                        a = first_of(pos)
+                        b = a + (pos & MOST_SPANS) + kind.length - 1
                         found.append((w["h"], w["n"], did, pos, w["hot"], b" ".join(words[a:b]) if kind.words else raw[a:b]))
                 if found:
                     cols = list(zip(*found))
@@ -212,9 +235,14 @@ def runs(mask: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return np.flatnonzero(steps == 1), np.flatnonzero(steps == -1)
 
 
+def first_of(pos: int) -> int:
+    """The first span of a piece."""
+    return pos >> SPANS & (1 << 48 - SPANS) - 1
+
+
 def moved(pos: int, begin: int, number: int) -> int:
     """The place of ``number`` spans from the span ``begin`` of a piece."""
-    return (pos >> 8) + begin << 8 | number
+    return (pos >> SPANS) + begin << SPANS | number
 
 
 def solve(texts: DataFrame, kind: Kind, solver: Solver, size: int = 800_000) -> DataFrame:
@@ -265,7 +293,7 @@ def count_spans(texts: DataFrame, kind: Kind, keep_first: bool) -> DataFrame:
             own = np.arange(len(row)) - np.repeat(np.cumsum(counts) - counts, counts)
             at = own + u.begins[row]
             did, pos, n = (batch.column(c).to_numpy()[row] for c in ("did", "pos", "n"))
-            yield pa.RecordBatch.from_arrays(longs(span_hashes(u.values, at, at + kind.length), span_hashes(u.values, at, at + kind.length, SECOND), did, (pos >> 8) + own << 8 | 1, n), names)
+            yield pa.RecordBatch.from_arrays(longs(span_hashes(u.values, at, at + kind.length), span_hashes(u.values, at, at + kind.length, SECOND), did, (pos >> SPANS) + own << SPANS | 1, n), names)
 
     spans = texts.select("did", "pos", "n", "content").mapInArrow(run, "a long, b long, did long, pos long, n long")
     seen = spans.groupBy("a", "b").agg(F.sum("n").alias("k"), F.min(F.struct("did", "pos")).alias("first")).where("k > 1")
@@ -282,7 +310,7 @@ def covered(n: int, tag: int, marks: list[int] | None, length: int) -> np.ndarra
         if pos >> 48 == tag:
             if steps is None:
                 steps = np.zeros(n + 1, np.int32)
-            begin = pos >> 8 & (1 << 40) - 1
+            begin = first_of(pos)
             steps[begin] += 1
-            steps[begin + (pos & 255) + length - 1] -= 1
+            steps[begin + (pos & MOST_SPANS) + length - 1] -= 1
     return None if steps is None else np.cumsum(steps[:-1]) > 0

@@ -23,7 +23,7 @@ from collections.abc import Iterator
 
 import pyarrow as pa
 from pyarrow import fs
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from wedgeworks.llm.common import cut, parallelism, shared_dir
@@ -35,6 +35,8 @@ PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 #: Size of the ranges that tasks of the reader get.
 SPLIT = 8 << 20
 BLOCK = 1 << 20
+#: Bytes that are looked at together.
+PART = 64 << 10
 
 
 def opened(path: str) -> tuple[fs.FileSystem, str]:
@@ -42,6 +44,13 @@ def opened(path: str) -> tuple[fs.FileSystem, str]:
     return fs.FileSystem.from_uri(path if "://" in path or path.startswith("file:") else "file://" + path)
 
 
+def qualified(spark: SparkSession, path: str) -> str:
+    """A path with its file system, which is Spark's default one where the path names none."""
+    target = spark._jvm.org.apache.hadoop.fs.Path(path)
+    whole = target.getFileSystem(spark._jsc.hadoopConfiguration()).makeQualified(target).toString()
+    return whole.replace("file:/", "file:///", 1) if whole.startswith("file:/") and not whole.startswith("file://") else whole
+
+
 def base32(data: bytes) -> str:
     return base64.b32encode(hashlib.sha1(data).digest()).decode()
 
@@ -86,13 +95,19 @@ class Source:
 
     def __init__(self, file: pa.NativeFile, size: int):
         self.file, self.size = file, size
-        self.at, self.data = 0, b""
+        self.at, self.data, self.fetched = 0, b"", 0
 
     def get(self, begin: int, n: int) -> bytes:
+        """Up to ``n`` bytes from ``begin`` on.  What was fetched before and lies behind ``begin`` is kept, not fetched again."""
         end = min(begin + n, self.size)
-        if begin < self.at or end > self.at + len(self.data):
-            self.file.seek(begin)
-            self.at, self.data = begin, self.file.read(min(max(n, BLOCK), self.size - begin))
+        have = self.at + len(self.data)
+        if begin < self.at or begin > have:
+            self.at, self.data, have = begin, b"", begin
+        if end > have:
+            self.file.seek(have)
+            self.data = self.data[begin - self.at :] + self.file.read(min(max(end - have, BLOCK), self.size - have))
+            self.at = begin
+            self.fetched += self.at + len(self.data) - have
         return self.data[begin - self.at : end - self.at]
 
 
@@ -102,7 +117,7 @@ def member(source: Source, begin: int) -> tuple[bytes, int] | None:
     out, at = bytearray(), begin
     try:
         while not unpacker.eof:
-            block = source.get(at, 64 << 10)
+            block = source.get(at, PART)
             if not block:
                 return None
             out += unpacker.decompress(block)
@@ -118,7 +133,7 @@ def records_in(source: Source, begin: int, end: int) -> Iterator[tuple[int, byte
     """(place, record) of the members that start in the range."""
     at = begin
     while at < end:
-        block = source.get(at, BLOCK)
+        block = source.get(at, PART)
         found = block.find(MAGIC)
         if found < 0:
             at += max(1, len(block) - len(MAGIC) + 1)
@@ -221,7 +236,7 @@ def round_trip(pages: DataFrame, least: int = 0) -> DataFrame:
     What a revisit lacks, its payload's size, comes from the response that it names.
     """
     spark = pages.sparkSession
-    folder = f"{shared_dir(spark)}/warc-{uuid.uuid4().hex}"
+    folder = qualified(spark, f"{shared_dir(spark)}/warc-{uuid.uuid4().hex}")
     files = write(with_firsts(pages, least), folder)
     found = read(files)
     slim = found.select("page_id", "copy", "record_type", "payload_digest", "refers_id", "refers_copy", F.octet_length("payload").cast("long").alias("size"))
