@@ -1,6 +1,7 @@
 import itertools
 import random
 
+import numpy as np
 import pytest
 
 from tests.llm.test_simhash import roots
@@ -62,3 +63,17 @@ def test_need_is_the_least_overlap():
     for n, m in itertools.product(range(1, 40), repeat=2):
         least = next(o for o in range(n + m + 1) if 5 * o >= 4 * (n + m - o))
         assert near_copies.need(n, m) == least
+
+
+def test_bitmaps_rule_out_no_similar_pair():
+    r = np.random.default_rng(5)
+    ruled_out = 0
+    for n in (0, 1, 5, 60, 500, 3000):
+        for share in (1.0, 0.95, 0.9, 0.88, 0.5, 0.0):
+            x = np.unique(r.integers(0, 1 << 63, n, dtype=np.uint64))
+            y = np.unique(np.r_[x[: int(len(x) * share)], r.integers(0, 1 << 63, int(n * (1 - share)), dtype=np.uint64)])
+            both = len(np.intersect1d(x, y))
+            may = near_copies.may_be_similar(len(x), near_copies.bitmap(x), len(y), near_copies.bitmap(y))
+            assert may or both * 5 < (len(x) + len(y) - both) * 4
+            ruled_out += not may
+    assert ruled_out >= 8

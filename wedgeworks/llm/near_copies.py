@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from wedgeworks.llm import simhash
-from wedgeworks.llm.common import cut, parallelism, text_or_empty
+from wedgeworks.llm.common import parallelism, stored, text_or_empty
 from wedgeworks.llm.components import components
 from wedgeworks.llm.sketch import mixed, span_hashes, word_spans
 
@@ -178,14 +178,45 @@ def meetings(rows: DataFrame) -> DataFrame:
     return given.mapInArrow(run, "a long, b long").distinct()
 
 
+def bitmap(own: np.ndarray) -> bytes:
+    """Which remainders the shingles leave; as many bits as a power of two that is two to four times their number."""
+    bits = 8 << max(0, int(len(own) // 2).bit_length())
+    found = np.zeros(bits, bool)
+    found[(own & np.uint64(bits - 1)).astype(np.int64)] = True
+    return np.packbits(found, bitorder="little").tobytes()
+
+
+def folded(x: np.ndarray, size: int) -> np.ndarray:
+    """A bitmap of fewer bits: remainders by a smaller power of two."""
+    return np.bitwise_or.reduce(x.reshape(-1, size), axis=0)
+
+
+def may_be_similar(n: int, x: bytes, m: int, y: bytes) -> bool:
+    """False only if the bits in which two bitmaps differ already leave too few shingles to share."""
+    one, two = np.frombuffer(x, np.uint8), np.frombuffer(y, np.uint8)
+    size = min(len(one), len(two))
+    apart = int(np.bitwise_count(folded(one, size) ^ folded(two, size)).sum())
+    return (n + m - apart) // 2 >= int(need(np.int64(n), np.int64(m)))
+
+
 def similar(pairs: DataFrame, docs: DataFrame, words: int) -> DataFrame:
-    """Those of ``pairs`` (a, b: uids) whose documents are similar."""
+    """Those of ``pairs`` (a, b: uids) whose documents are similar.
+
+    Bitmaps, a sixteenth of the size of the sets, rule out most of the others without a loss; what is left is compared
+    as sets.
+    """
     a, b = SIMILAR
 
     def sets(batch: pa.RecordBatch) -> list[pa.Array]:
-        return [batch.column("uid"), pa.array([shingles(t, words).tobytes() for t in batch.column("text").to_pylist()], pa.binary())]
+        found = [shingles(t, words) for t in batch.column("text").to_pylist()]
+        return [batch.column("uid"), pa.array([len(x) for x in found], pa.int64()), pa.array([bitmap(x) for x in found], pa.binary()), pa.array([x.tobytes() for x in found], pa.binary())]
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def by_bitmap(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            good = [may_be_similar(*row) for row in zip(*(batch.column(c).to_pylist() for c in ("n", "x", "m", "y")))]
+            yield batch.select(["a", "b"]).filter(pa.array(good, pa.bool_()))
+
+    def by_set(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             good = []
             for x, y in zip(batch.column("x"), batch.column("y")):
@@ -194,10 +225,12 @@ def similar(pairs: DataFrame, docs: DataFrame, words: int) -> DataFrame:
                 good.append(both * b >= (len(x) + len(y) - both) * a)
             yield batch.select(["a", "b"]).filter(pa.array(good, pa.bool_()))
 
-    wanted = pairs.select(F.explode(F.array("a", "b")).alias("uid")).distinct()
-    held = cut(per_text(docs.select("uid", "text").join(wanted, "uid", "left_semi"), "uid long, own binary", sets))
-    both = pairs.join(held.toDF("a", "x"), "a").join(held.toDF("b", "y"), "b")
-    return cut(both.select("a", "b", "x", "y").mapInArrow(run, "a long, b long"))
+    wanted = stored(pairs.select(F.explode(F.array("a", "b")).alias("uid")).distinct())
+    held = stored(per_text(docs.select("uid", "text").join(wanted, "uid", "left_semi"), "uid long, n long, map binary, own binary", sets))
+    maps = held.select("uid", "n", "map")
+    near = stored(pairs.join(maps.toDF("a", "n", "x"), "a").join(maps.toDF("b", "m", "y"), "b").select("a", "b", "n", "x", "m", "y").mapInArrow(by_bitmap, "a long, b long"))
+    own = held.select("uid", "own")
+    return stored(near.join(own.toDF("a", "x"), "a").join(own.toDF("b", "y"), "b").select("a", "b", "x", "y").mapInArrow(by_set, "a long, b long"))
 
 
 def keepers(docs: DataFrame, words: int) -> DataFrame:
@@ -205,22 +238,22 @@ def keepers(docs: DataFrame, words: int) -> DataFrame:
 
     Texts without words are copies of each other.
     """
-    own = cut(marks(docs, words))
+    own = stored(marks(docs, words))
     first = F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "uid")).alias("first")
     least = [F.min(f"m{k}").alias(f"m{k}") for k in range(len(SEEDS))]
-    sets = cut(own.join(docs.select("uid", "doc_id"), "uid").groupBy("key").agg(first, F.min("fp").alias("fp"), *least))
+    sets = stored(own.join(docs.select("uid", "doc_id"), "uid").groupBy("key").agg(first, F.min("fp").alias("fp"), *least))
     sets = sets.withColumn("uid", F.col("first.uid"))
-    fps = cut(sets.groupBy("fp").agg(F.min("uid").alias("uid")))
+    fps = stored(sets.groupBy("fp").agg(F.min("uid").alias("uid")))
     grouped = sets.join(components(simhash.links(fps.select("fp"))).withColumnRenamed("node", "fp"), "fp", "left")
     marked = [F.coalesce("label", "fp"), *(F.col(f"m{k}") for k in range(len(SEEDS)))]
     shared = grouped.select("uid", F.posexplode(F.array(*marked)).alias("k", "mark"))
-    stars = cut(shared.groupBy("k", "mark").agg(F.min("uid").alias("a"), F.count("*").alias("n")).where("n > 1"))
-    pairs = cut(shared.join(stars, ["k", "mark"]).where("uid <> a").select("a", F.col("uid").alias("b")).distinct())
+    stars = stored(shared.groupBy("k", "mark").agg(F.min("uid").alias("a"), F.count("*").alias("n")).where("n > 1"))
+    pairs = stored(shared.join(stars, ["k", "mark"]).where("uid <> a").select("a", F.col("uid").alias("b")).distinct())
     near = similar(pairs, docs, words)
-    known = components(near)
+    known = stored(components(near))
     texts = docs.select("uid", text_or_empty().alias("text")).join(sets.select("uid"), "uid", "left_semi")
     texts = texts.join(known.withColumnRenamed("node", "uid"), "uid", "left").withColumn("label", F.coalesce("label", "uid"))
-    met = cut(meetings(prefixes(texts, words, frequent(docs, words))))
-    labels = components(near.unionByName(similar(met, docs, words)))
+    met = stored(meetings(prefixes(texts, words, frequent(docs, words))))
+    labels = stored(components(near.unionByName(similar(met, docs, words))))
     grouped = sets.join(labels.withColumnRenamed("node", "uid"), "uid", "left").withColumn("label", F.coalesce("label", "uid"))
     return grouped.groupBy("label").agg(F.min("first").alias("first")).select(F.col("first.uid").alias("uid"))
