@@ -55,7 +55,7 @@ def test_stage_finds_all_pairs_of_similarity_08(spark):
 @pytest.mark.parametrize("size", [70, 200])
 def test_meetings_of_large_buckets(spark, size):
     rows = [(7, i, i if i % 5 else 0, 10 << 32) for i in range(size)] + [(8, 1000, 1, 10 << 32), (8, 1001, 2, 20 << 32)]
-    got = {(x.a, x.b) for x in near_copies.meetings(spark.createDataFrame(rows, "h long, uid long, label long, size long")).collect()}
+    got = {(x.a, x.b) for x in near_copies.meetings(spark.createDataFrame(rows, "h long, uid long, label long, size long").selectExpr("*", "-1L as fp")).collect()}
     assert got == {(a, b) for a, b in itertools.combinations(range(size), 2) if a % 5 or b % 5}
 
 

@@ -29,6 +29,9 @@ from wedgeworks.llm.sketch import mixed, span_hashes, word_spans
 SIMILAR = (4, 5)
 #: Documents that the order of shingles is made from, and in how many of them a frequent shingle is.
 SAMPLE, OFTEN, HOT = 2_000, 4, 20_000
+#: Documents of LARGE sets whose SimHashes differ in more bits are not compared.  At a similarity of 0.8 these differ in
+#: about 10 bits with a standard deviation of 3; those of strangers in 32, with 4.
+LARGE, FAR = 32, 24
 #: Pairs of a bucket that are looked at together.
 BLOCK = 1 << 20
 MOST = np.uint64((1 << 64) - 1)
@@ -98,7 +101,7 @@ def frequent(docs: DataFrame, words: int) -> np.ndarray:
 
 
 def prefixes(docs: DataFrame, words: int, hot: np.ndarray) -> DataFrame:
-    """h, uid, label, size (number of shingles and the rank of h) of the shingles in each document's prefix."""
+    """h, uid, label, size (number of shingles and the rank of h), fp of the shingles in each document's prefix."""
     shared = docs.sparkSession.sparkContext.broadcast(hot)
     a, b = SIMILAR
 
@@ -116,11 +119,11 @@ def prefixes(docs: DataFrame, words: int, hot: np.ndarray) -> DataFrame:
             counts.append(most)
             sizes.append(np.arange(most) + (n << 32))
         own = np.repeat(np.arange(len(counts)), counts)
-        uid, label = (batch.column(c).to_numpy()[own] for c in ("uid", "label"))
+        uid, label, fp = (batch.column(c).to_numpy()[own] for c in ("uid", "label", "fp"))
         flat = lambda x, t: np.concatenate(x) if x else np.zeros(0, t)
-        return [pa.array(flat(parts, np.uint64).view(np.int64)), pa.array(uid), pa.array(label), pa.array(flat(sizes, np.int64).astype(np.int64))]
+        return [pa.array(flat(parts, np.uint64).view(np.int64)), pa.array(uid), pa.array(label), pa.array(flat(sizes, np.int64).astype(np.int64)), pa.array(fp)]
 
-    return per_text(docs.select("uid", "text", "label"), "h long, uid long, label long, size long", make)
+    return per_text(docs.select("uid", "text", "label", "fp"), "h long, uid long, label long, size long, fp long", make)
 
 
 def possible(n: np.ndarray, i: np.ndarray, m: np.ndarray, j: np.ndarray) -> np.ndarray:
@@ -129,11 +132,15 @@ def possible(n: np.ndarray, i: np.ndarray, m: np.ndarray, j: np.ndarray) -> np.n
 
 
 def meetings(rows: DataFrame) -> DataFrame:
-    """a, b (uids, a < b) of the documents that meet under a shingle and can be similar, but are not linked yet."""
+    """a, b (uids, a < b) of the documents that meet under a shingle and can be similar, but are not linked yet.
 
-    def pairs(uid: np.ndarray, label: np.ndarray, size: np.ndarray, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    Large documents must also have SimHashes within FAR bits of each other.
+    """
+
+    def pairs(uid: np.ndarray, label: np.ndarray, size: np.ndarray, fp: np.ndarray, a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         n, i = size >> 32, size & 0xFFFFFFFF
-        good = (label[a] != label[b]) & possible(n[a], i[a], n[b], i[b])
+        near = (np.minimum(n[a], n[b]) < LARGE) | (np.bitwise_count((fp[a] ^ fp[b]).view(np.uint64)) <= FAR)
+        good = near & (label[a] != label[b]) & possible(n[a], i[a], n[b], i[b])
         x, y = uid[a[good]], uid[b[good]]
         return np.minimum(x, y), np.maximum(x, y)
 
@@ -164,9 +171,9 @@ def meetings(rows: DataFrame) -> DataFrame:
         return pa.RecordBatch.from_arrays([pa.array(both[:, 0].copy()), pa.array(both[:, 1].copy())], ["a", "b"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rest = [np.zeros(0, np.int64)] * 4
+        rest = [np.zeros(0, np.int64)] * 5
         for batch in batches:
-            rest = [np.concatenate((r, batch.column(c).to_numpy())) for r, c in zip(rest, ("h", "uid", "label", "size"))]
+            rest = [np.concatenate((r, batch.column(c).to_numpy())) for r, c in zip(rest, ("h", "uid", "label", "size", "fp"))]
             last = np.flatnonzero(rest[0] != rest[0][-1]) if len(rest[0]) else np.zeros(0, int)
             if len(last):
                 yield from solve(*(r[: last[-1] + 1] for r in rest))
@@ -251,7 +258,7 @@ def keepers(docs: DataFrame, words: int) -> DataFrame:
     pairs = stored(shared.join(stars, ["k", "mark"]).where("uid <> a").select("a", F.col("uid").alias("b")).distinct())
     near = similar(pairs, docs, words)
     known = stored(components(near))
-    texts = docs.select("uid", text_or_empty().alias("text")).join(sets.select("uid"), "uid", "left_semi")
+    texts = docs.select("uid", text_or_empty().alias("text")).join(sets.select("uid", "fp"), "uid")
     texts = texts.join(known.withColumnRenamed("node", "uid"), "uid", "left").withColumn("label", F.coalesce("label", "uid"))
     met = stored(meetings(prefixes(texts, words, frequent(docs, words))))
     labels = stored(components(near.unionByName(similar(met, docs, words))))
