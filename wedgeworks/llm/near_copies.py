@@ -75,16 +75,16 @@ def per_text(docs: DataFrame, schema: str, make) -> DataFrame:
 
 
 def marks(docs: DataFrame, words: int) -> DataFrame:
-    """uid, fp (SimHash of the shingles), key (of their set), m0 to m3 (the shingles' least values under four hashes)."""
+    """uid, fp (SimHash of the shingles), n (their number), key (of their set), m0 to m3 (the shingles' least values under four hashes)."""
 
     def make(batch: pa.RecordBatch) -> list[pa.Array]:
         texts = batch.column("text").to_pylist()
         fps = np.array([simhash.fingerprint(t or "", words) for t in texts], np.uint64).view(np.int64)
         sets = [shingles(t, words) for t in texts]
         least = [pa.array(np.array([mixed(x ^ seed).min(initial=MOST) for x in sets], np.uint64).view(np.int64)) for seed in SEEDS]
-        return [batch.column("uid"), pa.array(fps), pa.array([set_key(x) for x in sets], pa.int64()), *least]
+        return [batch.column("uid"), pa.array(fps), pa.array([len(x) for x in sets], pa.int64()), pa.array([set_key(x) for x in sets], pa.int64()), *least]
 
-    return per_text(docs.select("uid", "text"), "uid long, fp long, key long, m0 long, m1 long, m2 long, m3 long", make)
+    return per_text(docs.select("uid", "text"), "uid long, fp long, n long, key long, m0 long, m1 long, m2 long, m3 long", make)
 
 
 def frequent(docs: DataFrame, words: int) -> np.ndarray:
@@ -214,9 +214,16 @@ def similar(pairs: DataFrame, docs: DataFrame, words: int) -> DataFrame:
     """
     a, b = SIMILAR
 
-    def sets(batch: pa.RecordBatch) -> list[pa.Array]:
+    def maps(batch: pa.RecordBatch) -> list[pa.Array]:
         found = [shingles(t, words) for t in batch.column("text").to_pylist()]
-        return [batch.column("uid"), pa.array([len(x) for x in found], pa.int64()), pa.array([bitmap(x) for x in found], pa.binary()), pa.array([x.tobytes() for x in found], pa.binary())]
+        return [batch.column("uid"), pa.array([len(x) for x in found], pa.int64()), pa.array([bitmap(x) for x in found], pa.binary())]
+
+    def sets(batch: pa.RecordBatch) -> list[pa.Array]:
+        return [batch.column("uid"), pa.array([shingles(t, words).tobytes() for t in batch.column("text").to_pylist()], pa.binary())]
+
+    def of_those_in(some: DataFrame, schema: str, make) -> DataFrame:
+        wanted = stored(some.select(F.explode(F.array("a", "b")).alias("uid")).distinct())
+        return stored(per_text(docs.select("uid", "text").join(wanted, "uid", "left_semi"), schema, make))
 
     def by_bitmap(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -232,12 +239,10 @@ def similar(pairs: DataFrame, docs: DataFrame, words: int) -> DataFrame:
                 good.append(both * b >= (len(x) + len(y) - both) * a)
             yield batch.select(["a", "b"]).filter(pa.array(good, pa.bool_()))
 
-    wanted = stored(pairs.select(F.explode(F.array("a", "b")).alias("uid")).distinct())
-    held = stored(per_text(docs.select("uid", "text").join(wanted, "uid", "left_semi"), "uid long, n long, map binary, own binary", sets))
-    maps = held.select("uid", "n", "map")
-    near = stored(pairs.join(maps.toDF("a", "n", "x"), "a").join(maps.toDF("b", "m", "y"), "b").select("a", "b", "n", "x", "m", "y").mapInArrow(by_bitmap, "a long, b long"))
-    own = held.select("uid", "own")
-    return stored(near.join(own.toDF("a", "x"), "a").join(own.toDF("b", "y"), "b").select("a", "b", "x", "y").mapInArrow(by_set, "a long, b long"))
+    held = of_those_in(pairs, "uid long, n long, map binary", maps)
+    near = stored(pairs.join(held.toDF("a", "n", "x"), "a").join(held.toDF("b", "m", "y"), "b").select("a", "b", "n", "x", "m", "y").mapInArrow(by_bitmap, "a long, b long"))
+    held = of_those_in(near, "uid long, own binary", sets)
+    return stored(near.join(held.toDF("a", "x"), "a").join(held.toDF("b", "y"), "b").select("a", "b", "x", "y").mapInArrow(by_set, "a long, b long"))
 
 
 def keepers(docs: DataFrame, words: int) -> DataFrame:
@@ -248,14 +253,16 @@ def keepers(docs: DataFrame, words: int) -> DataFrame:
     own = stored(marks(docs, words))
     first = F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "uid")).alias("first")
     least = [F.min(f"m{k}").alias(f"m{k}") for k in range(len(SEEDS))]
-    sets = stored(own.join(docs.select("uid", "doc_id"), "uid").groupBy("key").agg(first, F.min("fp").alias("fp"), *least))
+    sets = stored(own.join(docs.select("uid", "doc_id"), "uid").groupBy("key").agg(first, F.min("fp").alias("fp"), F.min("n").alias("size"), *least))
     sets = sets.withColumn("uid", F.col("first.uid"))
     fps = stored(sets.groupBy("fp").agg(F.min("uid").alias("uid")))
     grouped = sets.join(components(simhash.links(fps.select("fp"))).withColumnRenamed("node", "fp"), "fp", "left")
     marked = [F.coalesce("label", "fp"), *(F.col(f"m{k}") for k in range(len(SEEDS)))]
     shared = grouped.select("uid", F.posexplode(F.array(*marked)).alias("k", "mark"))
     stars = stored(shared.groupBy("k", "mark").agg(F.min("uid").alias("a"), F.count("*").alias("n")).where("n > 1"))
-    pairs = stored(shared.join(stars, ["k", "mark"]).where("uid <> a").select("a", F.col("uid").alias("b")).distinct())
+    pairs = shared.join(stars, ["k", "mark"]).where("uid <> a").select("a", F.col("uid").alias("b")).distinct()
+    one, two = (sets.select(F.col("uid").alias(x), F.col("fp").alias(f"fp{x}"), F.col("size").alias(f"size{x}")) for x in "ab")
+    pairs = stored(pairs.join(one, "a").join(two, "b").where(f"least(sizea, sizeb) < {LARGE} or bit_count(fpa ^ fpb) <= {FAR}").select("a", "b"))
     near = similar(pairs, docs, words)
     known = stored(components(near))
     texts = docs.select("uid", text_or_empty().alias("text")).join(sets.select("uid", "fp"), "uid")
