@@ -219,3 +219,30 @@ def test_ids_and_stats(spark):
     assert (row.vertices, row.edges, row.max_degree, row.triangles) == (7, 16, 6, 20)
     assert measures.check_exact(baselines.tsp(edges, rho=3), baselines.join_triangles(edges)).first().asDict() == {"extra": 0, "missing": 0}
     assert len(list(keys(3))) == 4
+
+
+@pytest.mark.parametrize("shift", [70_000, 2**33, 2**60])
+def test_every_colouring_holds_large_ids(spark, shift):
+    rows = [(shift + a, shift + b) for a in range(6) for b in range(a + 1, 6)]
+    edges = spark.createDataFrame(rows, "src long, dst long")
+    for coloring in ("poly4", "wide", "tabulation", "balanced", "hash"):
+        found = solve.enumerate_triangles(edges, rho=3, rounds=1, coloring=coloring)
+        assert found.distinct().count() == found.count() == 20, coloring
+    with pytest.raises(ValueError):
+        solve.enumerate_triangles(spark.createDataFrame([(1, 2**61)], "src long, dst long"), rho=3)
+
+
+def test_no_round_ships_more_than_its_space(spark):
+    from wedgeworks.functions import algebra
+    from wedgeworks.plans.runner import next_stage, stages_since
+
+    edges = cut(spark.createDataFrame([(a, b) for a in range(60) for b in range(a + 1, 60)], "src long, dst long"))
+    n = edges.count()
+    ready = cut(orient(edges))
+    first = next_stage(spark)
+    assert solve.enumerate_triangles(edges, rho=6, M=n, oriented=ready).count() == 60 * 59 * 58 // 6
+    assert max(s["records"] for s in stages_since(spark, first)) <= 1.5 * n  # by the spread of colours over few vertices
+    for colours in (2, 5, 12, 31):
+        for total in (1, 3, 4, 5, 12, 24, 36):
+            own = [sum((i + j + max(k, 0)) % total == r for i, j, k in algebra.keys(colours)) for r in range(total)]
+            assert algebra.in_rounds(colours, total) == own
