@@ -118,6 +118,12 @@ for _g in GRAPHS:
         query(f"{_g}_count_{_m}", with_graph(_g, COUNT))(partial(counted, _g, _m))
     query(f"{_g}_stats", with_graph(_g, STATS))(partial(stats, _g))
 
+# ids that need the wider field
+
+query("g4_count_large_ids", with_graph("g4", COUNT))(
+    lambda spark, d: solve.count_triangles(graph("g4", spark, d).selectExpr("src + 1099511627776 as src", "dst + 1099511627776 as dst"), rho=5, rounds=2)
+)
+
 # counts by type and round
 
 POLY = PolyColoring(RHO, seed=SEED)
