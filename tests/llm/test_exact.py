@@ -28,8 +28,21 @@ def test_against_brute_force(spark):
     assert exact_dedup.exact_dedup(df.limit(0)).count() == 0
 
 
-def test_levels_keep_the_same_rows(spark):
+def test_rounds_keep_the_same_rows(spark):
     rows = [(i, "same" if i % 3 else f"own {i % 50}") for i in range(2_000)]
     entries = exact_dedup.digests(spark.createDataFrame(rows, "doc_id long, text string")).cache()
-    ways = [exact_dedup.merge_runs(entries, leaves, fan_in).select("sha", "size", "best.doc_id").collect() for leaves, fan_in in ((1, 2), (8, 2), (64, 8))]
+    ways = []
+    for rounds in (1, 2, 3):
+        leaves = exact_dedup.leaf_runs(exact_dedup.dealt(entries, rounds), rounds)
+        ways.append(exact_dedup.merge_runs(leaves, rounds).select("sha", "size", "best.doc_id").collect())
     assert sorted(map(str, ways[0])) == sorted(map(str, ways[1])) == sorted(map(str, ways[2])) and len(ways[0]) == 51
+    assert sum(x["size"] for x in ways[2]) == 2_000
+
+
+def test_rounds_exchange_between_partners(spark):
+    """One shuffle a round and no other; an entry's run differs from the one before in one digit at most."""
+    docs = spark.range(500).selectExpr("id as doc_id", "concat('t', id % 90) as text")
+    leaves = exact_dedup.leaf_runs(exact_dedup.dealt(exact_dedup.digests(docs), 2), 2)
+    plan = exact_dedup.merge_runs(leaves, 2)._jdf.queryExecution().executedPlan().toString().split("Initial Plan")[-1]
+    assert plan.count("Exchange") == 3 and "HashAggregate" not in plan
+    assert [exact_dedup.rounds_for(n) for n in (0, 8_000_000, 8_000_001, 20_000_000_000)] == [1, 1, 2, 5]

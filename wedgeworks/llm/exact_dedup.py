@@ -1,12 +1,16 @@
 """Exact dedup: a tree merge of sorted digest runs, in DataFrame operations only.
 
-Every row becomes one slim digest entry.  Entries are dealt to a power of two of leaf runs by a hash of the row;
-in each round, ``FAN_IN`` neighbouring runs meet and are merged into one, keeping for each digest its best row and
-its count.  The aggregate is partial first, so what a run sends is already merged, and a digest that a third of all
-rows share reaches its last merge as one entry per run.
+Every row becomes one slim digest entry.  Entries are dealt to ``FAN_IN ** rounds`` runs by a hash of the row; a run is
+a partition, sorted by digest.  In each binomial round, partitions whose numbers differ in one digit only exchange
+parts of their runs: an entry goes to the partner that has, at this digit, the digit of the entry's digest.  There the
+``FAN_IN`` sorted parts are merged into one run, in which each digest keeps its best row and its count.  After the last
+round each partition has all of its digests.  So no run ever holds more than its share, and a digest that a third of
+all rows share is one entry per run from the first merge on.
 
-Entries are equal only if SHA-256, XXH64 and byte length all agree, which is verified on every level since the
-three together are the merge key.
+The way back is the same in two steps: what became of a digest goes to the runs that had it, and there to its rows.
+
+Entries are equal only if SHA-256, XXH64 and byte length all agree, which is verified on every level since runs are
+sorted and merged by the three together.
 """
 
 from __future__ import annotations
@@ -17,6 +21,10 @@ from pyspark.sql import functions as F
 from wedgeworks.llm.common import cut, text_or_empty, without_spaces
 
 KEY = ["sha", "xx", "octets"]
+#: Runs that meet in a round, as a power of two, and entries that a run is to have.
+FAN_BITS = 3
+FAN_IN = 1 << FAN_BITS
+RUN_ROWS = 1_000_000
 
 
 def digests(docs: DataFrame) -> DataFrame:
@@ -33,23 +41,41 @@ def digests(docs: DataFrame) -> DataFrame:
     )
 
 
-def merge_runs(entries: DataFrame, leaves: int = 64, fan_in: int = 8) -> DataFrame:
-    """Tree merge: one row per key with ``best`` (the row that stays) and ``size``.
+def rounds_for(rows: int) -> int:
+    """Rounds, and digits of a run's number: as many as keep runs at RUN_ROWS entries or less."""
+    rounds = 1
+    while FAN_IN**rounds * RUN_ROWS < rows:
+        rounds += 1
+    return rounds
+
+
+def dealt(entries: DataFrame, rounds: int) -> DataFrame:
+    """Entries with the run they begin in."""
+    return entries.withColumn("run", F.pmod(F.xxhash64("uid"), F.lit(FAN_IN**rounds)).cast("int"))
+
+
+def merged(runs: DataFrame, rounds: int) -> DataFrame:
+    """Entries go to the partition of their run's number, are sorted, and equal ones become one."""
+    placed = runs.repartitionById(FAN_IN**rounds, "run").sortWithinPartitions("run", *KEY)
+    return placed.groupBy("run", *KEY).agg(F.min("best").alias("best"), F.sum("size").alias("size"))
+
+
+def leaf_runs(entries: DataFrame, rounds: int) -> DataFrame:
+    """One row per run and key: ``best`` (the row that stays) and ``size``; entries are dealt.
 
     Best: most code points, then smallest doc_id (a null id last), then the first of rows that repeat entirely.
     """
-    runs = entries.select(
-        *KEY,
-        F.pmod(F.xxhash64("uid"), F.lit(leaves)).cast("int").alias("run"),
-        F.struct((-F.col("n")).alias("less"), F.col("doc_id").isNull().alias("no_id"), "doc_id", "uid").alias("best"),
-        F.lit(1).cast("long").alias("size"),
-    )
-    while True:
-        runs = runs.groupBy("run", *KEY).agg(F.min("best").alias("best"), F.sum("size").alias("size"))
-        if leaves == 1:
-            return runs.drop("run")
-        leaves = max(1, leaves // fan_in)
-        runs = runs.withColumn("run", F.pmod(F.col("run"), F.lit(leaves)))
+    best = F.struct((-F.col("n")).alias("less"), F.col("doc_id").isNull().alias("no_id"), "doc_id", "uid").alias("best")
+    return merged(entries.select("run", *KEY, best, F.lit(1).cast("long").alias("size")), rounds)
+
+
+def merge_runs(runs: DataFrame, rounds: int) -> DataFrame:
+    """Tree merge of leaf runs: one row per key with ``best`` and ``size`` over all runs."""
+    for k in range(rounds):
+        digit = lambda number: F.shiftright(number, FAN_BITS * k).bitwiseAND(F.lit(FAN_IN - 1)).cast("int")  # noqa: B023, E731
+        to = F.col("run") + F.shiftleft(digit("xx") - digit("run"), FAN_BITS * k)
+        runs = merged(runs.withColumn("run", to), rounds)
+    return runs.drop("run")
 
 
 def exact_dedup(docs: DataFrame) -> DataFrame:
@@ -59,8 +85,11 @@ def exact_dedup(docs: DataFrame) -> DataFrame:
     An empty table gives no rows; other columns are ignored.
     """
     entries = cut(digests(docs))
-    groups = merge_runs(entries)
-    return entries.join(groups, KEY).select(
+    rounds = rounds_for(entries.count())
+    entries = dealt(entries, rounds)
+    leaves = cut(leaf_runs(entries, rounds))
+    groups = leaves.select("run", *KEY).join(merge_runs(leaves, rounds), KEY)
+    return entries.join(groups, ["run", *KEY]).select(
         "doc_id",
         F.col("best.doc_id").alias("keep_id"),
         F.col("size").alias("group_size"),
