@@ -72,6 +72,12 @@ def test_colourings_in_sql_are_those_in_python(spark, coloring):
     assert all(x.c == coloring.of(x.v) for x in got) and len({x.c for x in got}) == coloring.rho
 
 
+def test_tabulation_has_no_colour_for_ids_beyond_its_tables(spark):
+    own = TabulationColoring(12, 8)
+    rows = spark.createDataFrame([(0,), (65_535,), (65_536,), (10**12,), (None,)], "v long").select("v", own.expr_or_null("v").alias("c")).collect()
+    assert [r.c for r in rows] == [own.of(0), own.of(65_535), None, None, None]
+
+
 def test_polynomials_are_four_wise_independent_exactly():
     p = 5
     for points in itertools.combinations(range(p), 4):
