@@ -171,6 +171,30 @@ def test_balanced_colouring(spark):
     assert sum(split) == len(edges)
 
 
+def copies_of_sf(folder, times):
+    """Part of sf0.001, so many times, with shifted keys."""
+    import duckdb
+
+    for name, keys in (("orders", ("o_orderkey", "o_custkey")), ("lineitem", ("l_orderkey", "l_partkey", "l_suppkey"))):
+        shifted = ", ".join(f"{k} + 1000000 * n AS {k}" for k in keys)
+        duckdb.execute(f"COPY (SELECT * REPLACE ({shifted}) FROM '/root/testdata/sf0.001/{name}.parquet', range({times}) r(n)) TO '{folder}/{name}.parquet'")
+
+
+def test_balanced_queries_equal_their_sql_where_no_vertex_is_high(spark, tmp_path):
+    import duckdb
+
+    from wedgeworks.queries import ORACLES, QUERIES
+
+    copies_of_sf(tmp_path, 40)
+    con = duckdb.connect()
+    for name in ("orders", "lineitem"):
+        con.execute(f"CREATE VIEW {name} AS SELECT * FROM '{tmp_path}/{name}.parquet'")
+    for name in ("g3_balanced_loads", "g3_load_breakdown_balanced"):
+        got = QUERIES[name](spark, str(tmp_path))
+        want = con.execute(f"SELECT {', '.join(got.columns)} FROM ({ORACLES[name]})").fetchall()
+        assert sorted(map(tuple, got.collect()), key=str) == sorted(want, key=str), name
+
+
 def test_applications(spark, random_graph):
     edges, want = frame(spark, random_graph), slow(random_graph)
     t = cut(solve.enumerate_triangles(edges, rho=4, rounds=2))
