@@ -68,3 +68,22 @@ def test_what_a_worker_cannot_hold_is_joined(spark, monkeypatch):
     assert solve.count_triangles(edges, solver="local", rho=3, rounds=1).first()["triangles"] == 220
     assert solve.digest_triangles(edges, rho=3, rounds=1).agg(F.sum("triangles")).first()[0] == 220
     assert np.iinfo(np.int64).max > local.PRIME
+
+
+def test_schedules_and_bounds_follow_the_table(spark, tmp_path):
+    """Queries of schedules, costs and bounds read a given table: other rows, other results, equal to their SQL."""
+    import duckdb
+
+    from wedgeworks.queries import ORACLES, QUERIES
+
+    (tmp_path / "few").mkdir()
+    duckdb.execute(f"COPY (SELECT * FROM '/root/testdata/sf0.001/lineitem.parquet' WHERE l_partkey IN (1, 2, 3, 4, 5)) TO '{tmp_path}/few/lineitem.parquet'")
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW lineitem AS SELECT * FROM '{tmp_path}/few/lineitem.parquet'")
+    for name in ("sched_keys", "sched_lex", "sched_kr_r5", "expected_loads", "cost_long_vs_short", "colour_counts"):
+        got = QUERIES[name](spark, str(tmp_path / "few"))
+        want = con.execute(f"SELECT {', '.join(got.columns)} FROM ({ORACLES[name]})").fetchall()
+        rows = sorted(map(tuple, got.collect()))
+        assert rows == sorted(want), name
+        if name == "sched_keys":
+            assert len(rows) < 286
