@@ -88,8 +88,13 @@ def triangle_components(triangles: DataFrame) -> DataFrame:
         parts = fresh
 
 
+def top_counted(counted: DataFrame, k: int) -> DataFrame:
+    """The k rows of (v, triangles) with the most."""
+    return counted.orderBy(F.desc("triangles"), "v").limit(k)
+
+
 def top_vertices(triangles: DataFrame, k: int) -> DataFrame:
-    return vertex_triangles(triangles).orderBy(F.desc("triangles"), "v").limit(k)
+    return top_counted(vertex_triangles(triangles), k)
 
 
 def top_edges(triangles: DataFrame, edges: DataFrame, k: int) -> DataFrame:
