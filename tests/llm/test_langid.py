@@ -50,3 +50,27 @@ def test_odd_rows(spark):
     assert [got[i].lang_pred for i in (100, 101, 102)] == ["und"] * 3 and got[102].score == 0
     assert got[103].lang_pred == "en" and got[None].lang_pred == "de" and 0 <= got[105].score <= 1
     assert langid.identify(docs.limit(0), PATH).count() == 0
+
+
+def test_a_worker_holds_little_at_a_time():
+    """A group of 3 MB of new words: what lies in memory beside the texts is bounded by the words taken together and the parts kept."""
+    import random
+    import tracemalloc
+
+    import pyarrow as pa
+
+    pieces = langid.vocabulary(PATH)
+    r = random.Random(1)
+    texts = [" ".join("".join(r.choices("abcdefghij", k=7)) for _ in range(4_000)) if i % 10 else None for i in range(100)]
+    batch = pa.RecordBatch.from_arrays([pa.array(range(100)), pa.array(texts)], ["doc_id", "text"])
+    flat = np.log(np.full((4, len(pieces) + 1), 1 / (len(pieces) + 1)))
+    model = langid.Model(list("abcd"), pieces, flat, np.zeros(4), most=50_000)
+    got = []
+    tracemalloc.start()
+    for part, some in langid.pieces_of(batch, 1):
+        assert len(some) == len(part) and sum(map(len, some[:-1])) < langid.GROUP
+        got += model.predict(some)[0]
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert [x == langid.UNDECIDED for x in got] == [t is None for t in texts]
+    assert peak < 80e6, peak

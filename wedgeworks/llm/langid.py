@@ -21,19 +21,20 @@ from itertools import chain
 import ahocorasick
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import regex
 import sentencepiece
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import DoubleType, StringType, StructField, StructType
 
-from wedgeworks.llm.chunks import groups
-
 #: Labelled rows that the classifier is fitted on, at most; the rest of the labels is not read.
 TRAIN_DOCS = 1_000
 ROUNDS = 4
 #: Added to each expected count; also what a character outside the vocabulary gets.
 SMOOTH = 0.05
+#: White-space parts whose scores a worker keeps, words that go through the forward pass together, and bytes of a group of texts.
+KEPT, TOGETHER, GROUP = 450_000, 4_000, 500_000
 #: Longer words take the pass in logarithms, one by one; in training they are cut into words of so many letters.
 LONG_WORD = 40
 BEGIN = "▁"
@@ -140,13 +141,14 @@ class Model:
     pieces: dict[str, int]
     log_p: np.ndarray  # a row for each language
     log_prior: np.ndarray
-    most: int = 600_000
+    most: int = KEPT
     memo: dict[str, int] = field(default_factory=dict)
     known: np.ndarray | None = None
     matcher: Matcher | None = None
+    p: np.ndarray | None = None  # a column for each language
 
     def __getstate__(self):
-        return self.__dict__ | {"memo": {}, "known": None, "matcher": None}
+        return self.__dict__ | {"memo": {}, "known": None, "matcher": None, "p": None}
 
     def word_scores(self, words: list[str]) -> np.ndarray:
         """Log probability of each word, a column for each language."""
@@ -154,10 +156,11 @@ class Model:
         short = [i for i, w in enumerate(words) if len(w) <= LONG_WORD]
         some = [BEGIN + words[i] for i in short]
         if some:
-            self.matcher = self.matcher or Matcher(self.pieces)
+            if self.matcher is None:
+                self.matcher, self.p = Matcher(self.pieces), np.exp(self.log_p).T.copy()
             arcs = self.matcher.arcs(some)
             with np.errstate(divide="ignore"):
-                found[short] = np.log(path_sums(arcs, np.exp(self.log_p).T.copy())[arcs.last])
+                found[short] = np.log(path_sums(arcs, self.p)[arcs.last])
         for i, w in enumerate(words):
             if len(w) > LONG_WORD or not np.isfinite(found[i]).all():  # also sums that are too small for a float
                 found[i] = log_forward(BEGIN + w, self.pieces, self.log_p)
@@ -171,7 +174,7 @@ class Model:
         runs = [WORD.findall(p.lower()) for p in new]
         words = list({w for r in runs for w in r})
         at = {w: i for i, w in enumerate(words)}
-        scores = np.concatenate([self.word_scores(words[i : i + 20_000]) for i in range(0, len(words), 20_000)]) if words else np.zeros((0, len(self.langs)))
+        scores = np.concatenate([self.word_scores(words[i : i + TOGETHER]) for i in range(0, len(words), TOGETHER)]) if words else np.zeros((0, len(self.langs)))
         own = np.zeros((len(new), len(self.langs) + 1))
         flat = np.array([at[w] for r in runs for w in r], np.int64)
         owner = np.repeat(np.arange(len(new)), [len(r) for r in runs])
@@ -221,6 +224,18 @@ def held_out(doc_id: Column) -> Column:
     return F.coalesce(F.crc32(doc_id.cast("string")) % 4 == 2, F.lit(False))
 
 
+def pieces_of(batch: pa.RecordBatch, at: int, size: int = GROUP) -> Iterator[tuple[pa.RecordBatch, list[str]]]:
+    """Successive slices of a batch whose texts have about ``size`` bytes together, with their texts; no more texts are Python's at a time."""
+    ends = np.cumsum(pc.fill_null(pc.binary_length(batch.column(at)), 0).to_numpy(zero_copy_only=False).astype(np.int64))
+    start = 0
+    while start < len(batch):
+        reached = (ends[start - 1] if start else 0) + size
+        end = min(len(batch), int(np.searchsorted(ends, reached)) + 1)
+        part = batch.slice(start, end - start)
+        yield part, [t or "" for t in part.column(at).to_pylist()]
+        start = end
+
+
 def predict(docs: DataFrame, model: Model) -> DataFrame:
     """doc_id, lang_pred, score of every row, from its text alone.
 
@@ -232,13 +247,9 @@ def predict(docs: DataFrame, model: Model) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = shared.value
         for batch in batches:
-            texts = [t or "" for t in batch.column(1).to_pylist()]
-            langs, scores = [], []
-            for at in groups(texts):
-                a, b = own.predict([texts[i] for i in at])
-                langs += a
-                scores += b
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(langs, pa.string()), pa.array(scores, pa.float64())], ["doc_id", "lang_pred", "score"])
+            for part, texts in pieces_of(batch, 1):
+                langs, scores = own.predict(texts)
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(langs, pa.string()), pa.array(scores, pa.float64())], ["doc_id", "lang_pred", "score"])
 
     return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, lang_pred string, score double")
 
@@ -251,9 +262,8 @@ def annotate(docs: DataFrame, model: Model, lang: str = "lang_pred", score: str
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = shared.value
         for batch in batches:
-            for some in groups([t or "" for t in batch.column(at).to_pylist()]):
-                part = batch.slice(some[0], len(some))
-                langs, scores = own.predict([t or "" for t in part.column(at).to_pylist()])
+            for part, texts in pieces_of(batch, at):
+                langs, scores = own.predict(texts)
                 yield pa.RecordBatch.from_arrays([*part.columns, pa.array(langs, pa.string()), pa.array(scores, pa.float64())], [*part.schema.names, lang, score])
 
     return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField(lang, StringType()), StructField(score, DoubleType())]))
