@@ -67,3 +67,19 @@ def test_what_a_worker_cannot_hold_is_split(spark, monkeypatch):
             assert rows(solve.enumerate_triangles(edges, solver="local", **options)) == rows(solve.ordered(joined)), options
             by = solve.ordered(joined).select(F.explode(F.array("a", "b", "c")).alias("v")).groupBy("v").count()
             assert rows(solve.triangles_of_vertices(edges, **options)) == rows(by), options
+
+
+def test_rounds_take_pieces_that_are_made_once_and_empty_rounds_take_none(spark, monkeypatch):
+    """40 rounds of 4 colours: the sums of colours are few, so most rounds have no subproblem, and no job."""
+    r = random.Random(5)
+    edges = [e for e in complete(30) if r.random() < 0.5]
+    ran, made, own, cut_up = [], [], solve.solve_local, local.pieces
+    monkeypatch.setattr(solve, "solve_local", lambda *a, **k: ran.append(a[2]) or own(*a, **k))
+    monkeypatch.setattr(local, "pieces", lambda *a: made.append(a) or cut_up(*a))
+    for schedule in ("mod", "lex"):
+        plan = plan_triangles(frame(spark, edges), rho=4, rounds=40, schedule=schedule)
+        assert plan.busy() == [q for q in range(40) if plan.keys(q)]
+        ran.clear(), made.clear()
+        found = solve.digest_triangles(frame(spark, edges), rho=4, rounds=40, schedule=schedule)
+        assert found.agg(F.sum("triangles")).first()[0] == len(slow(edges))
+        assert ran == plan.busy() and len(ran) <= 10 and len(made) == 1
